@@ -1,0 +1,49 @@
+"""Surrounding operators as SQL that Spark and other engines share word for word; {table} stands for a table."""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession
+
+PORTABLE: dict[str, str] = {
+    "q_unpivot": "SELECT c_custkey, 'name' AS attr, c_name AS value FROM {customer} UNION ALL SELECT c_custkey, 'segment', c_mktsegment FROM {customer}",
+    "q_filter_values": "SELECT doc_id, lang FROM {documents} WHERE text IS NOT NULL AND length(trim(text)) > 100 AND lang IN ('en', 'de')",
+    "q_stop_keys": "SELECT p_type, count(*) AS n FROM {part} GROUP BY p_type HAVING count(*) <= 0.02 * (SELECT count(*) FROM {part})",
+    "q_join_merge": "SELECT o.o_orderkey, c.c_name FROM {orders} o JOIN {customer} c ON o.o_custkey = c.c_custkey",
+    "q_join_broadcast": "SELECT c.c_custkey, n.n_name, r.r_name FROM {customer} c JOIN {nation} n ON c.c_nationkey = n.n_nationkey JOIN {region} r ON n.n_regionkey = r.r_regionkey",
+    "q_join_semi": "SELECT c_custkey FROM {customer} c WHERE EXISTS (SELECT 1 FROM {orders} o WHERE o.o_custkey = c.c_custkey)",
+    "q_join_anti": "SELECT c_custkey FROM {customer} c WHERE NOT EXISTS (SELECT 1 FROM {orders} o WHERE o.o_custkey = c.c_custkey)",
+    "q_join_full": "SELECT l.doc_id AS label_doc, d.doc_id AS doc FROM {labels} l FULL OUTER JOIN {documents} d ON l.doc_id = d.doc_id",
+    "q_join_nullsafe": "SELECT d.doc_id, x.n FROM {documents} d JOIN (SELECT source, count(*) AS n FROM {documents} GROUP BY source) x ON d.source IS NOT DISTINCT FROM x.source",
+    "q_join_band": "WITH p AS (SELECT s_suppkey, row_number() OVER (ORDER BY s_name, s_suppkey) AS pos FROM {supplier}) SELECT a.s_suppkey AS left_key, b.s_suppkey AS right_key FROM p a JOIN p b ON CAST(floor(b.pos / 4) AS BIGINT) - CAST(floor(a.pos / 4) AS BIGINT) IN (0, 1) AND b.pos > a.pos AND b.pos - a.pos < 4",
+    "q_distinct_keys": "SELECT source, count(DISTINCT lang) AS langs, count(*) AS n FROM {documents} GROUP BY source",
+    "q_size_histogram": "SELECT CAST(floor(n_chars / 1000) AS BIGINT) AS bin, count(*) AS n FROM {documents} GROUP BY CAST(floor(n_chars / 1000) AS BIGINT)",
+    "q_measure_rollup": "SELECT lang, source, count(*) AS n FROM {documents} GROUP BY ROLLUP (lang, source)",
+    "q_measure_cube": "SELECT o_orderstatus, o_orderpriority, count(*) AS n FROM {orders} GROUP BY CUBE (o_orderstatus, o_orderpriority)",
+    "q_measure_sets": "SELECT lang, source, count(*) AS n FROM {documents} GROUP BY GROUPING SETS ((lang), (source))",
+    "q_pivot_config": "SELECT source, count(CASE WHEN lang = 'en' THEN 1 END) AS en, count(CASE WHEN lang = 'de' THEN 1 END) AS de FROM {documents} GROUP BY source",
+    "q_max_by": "SELECT c_nationkey, max_by(c_custkey, c_acctbal) AS richest FROM {customer} GROUP BY c_nationkey",
+    "q_win_rank": "SELECT doc_id, row_number() OVER (PARTITION BY source ORDER BY n_chars, doc_id) AS rn, rank() OVER (PARTITION BY source ORDER BY n_chars) AS rk, dense_rank() OVER (PARTITION BY source ORDER BY n_chars) AS dr, CAST(ntile(4) OVER (PARTITION BY source ORDER BY n_chars, doc_id) AS BIGINT) AS nt FROM {documents}",
+    "q_win_lag": "SELECT doc_id, lag(n_chars) OVER (PARTITION BY source ORDER BY doc_id) AS before, lead(n_chars) OVER (PARTITION BY source ORDER BY doc_id) AS after FROM {documents}",
+    "q_win_frame": "SELECT doc_id, CAST(sum(n_chars) OVER (PARTITION BY source ORDER BY doc_id ROWS BETWEEN 3 PRECEDING AND CURRENT ROW) AS BIGINT) AS s4 FROM {documents}",
+    "q_topk_node": "SELECT source, doc_id FROM (SELECT source, doc_id, row_number() OVER (PARTITION BY source ORDER BY n_chars DESC, doc_id) AS r FROM {documents}) t WHERE r <= 3",
+    "q_set_union": "SELECT doc_id FROM {documents} UNION SELECT doc_id FROM {labels}",
+    "q_set_intersect": "SELECT doc_id FROM {documents} INTERSECT SELECT doc_id FROM {labels}",
+    "q_set_except": "SELECT doc_id FROM {documents} EXCEPT SELECT doc_id FROM {labels}",
+    "q_distinct_pairs": "SELECT DISTINCT o_custkey, o_orderstatus FROM {orders}",
+    "q_fn_string": "SELECT s_suppkey, lower(s_name) AS l, substr(s_name, 1, 4) AS s, concat_ws('-', s_name, 'x') AS c, length(s_name) AS n, translate(s_name, 'abc', 'xyz') AS t, reverse(s_name) AS r FROM {supplier}",
+    "q_fn_date": "SELECT o_orderkey, CAST(year(o_orderdate) AS BIGINT) AS y, CAST(month(o_orderdate) AS BIGINT) AS m FROM {orders}",
+    "q_fn_math": "SELECT c_custkey, round(ln(abs(c_acctbal) + 1), 6) AS l, CAST(floor(c_acctbal) AS BIGINT) AS f, greatest(c_acctbal, 0.0) AS g, round(sqrt(abs(c_acctbal)), 6) AS q FROM {customer}",
+    "q_fn_hash": "SELECT c_custkey, md5(c_name) AS h FROM {customer}",
+    "q_fn_cond": "SELECT c_custkey, coalesce(nullif(c_mktsegment, 'BUILDING'), 'none') AS seg, CASE WHEN c_acctbal > 0 THEN 1 ELSE 0 END AS pos FROM {customer}",
+    "q_hash_sample": "SELECT c_custkey FROM {customer} WHERE substr(md5(CAST(c_custkey AS STRING)), 1, 1) IN ('0', '1')",
+    "q_sql_wep": "WITH w AS (SELECT o_custkey, count(*) AS n FROM {orders} GROUP BY o_custkey) SELECT o_custkey, n FROM w WHERE n >= (SELECT avg(n) FROM w)",
+    "q_sql_alpha": "SELECT source, round(avg(n_chars), 6) AS a FROM {documents} GROUP BY source",
+}
+
+
+def run_portable(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    class Paths(dict):
+        def __missing__(self, table):
+            return f"parquet.`{sf_dir}/{table}.parquet`"
+
+    return spark.sql(PORTABLE[name].format_map(Paths()))
