@@ -230,7 +230,7 @@ def _routed(slim: DataFrame, index: DataFrame, shards: int, min_chars: int, min_
 
     def judge(probes: pd.DataFrame, shard: pd.DataFrame) -> pd.DataFrame:
         if probes.empty or shard.empty:
-            return pd.DataFrame({"row": [], "lines": []})
+            return pd.DataFrame({"row": np.empty(0, np.int64), "lines": pd.Series([], dtype=object)})
         table = Shard(next(shard.itertuples()))
         found = []
         for p in probes.itertuples():
@@ -238,7 +238,7 @@ def _routed(slim: DataFrame, index: DataFrame, shards: int, min_chars: int, min_
             bad = np.frombuffer(p.lines, np.int32)[(docs >= min_docs) & (top != p.id)]
             if len(bad):
                 found.append((p.row, bad.tolist()))
-        return pd.DataFrame(found, columns=["row", "lines"])
+        return pd.DataFrame({"row": np.array([r for r, _ in found], np.int64), "lines": pd.Series([x for _, x in found], dtype=object)})
 
     sent = slim.mapInPandas(send, "shard long, salt int, row long, id long, lines binary, slots binary, prints binary")
     salted = index.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))

@@ -116,7 +116,7 @@ def search(vectors: DataFrame, is_query: Column, id_col: str = "vec_id", vec_col
     asked = rows.where("q").select("id", "v", F.pmod(F.xxhash64(F.lit(7), "id"), F.lit(blocks)).cast("int").alias("block"), F.explode(F.sequence(F.lit(0).cast("long"), F.lit(shards - 1).cast("long"))).alias("shard"))
 
     def run(part: pd.DataFrame, queries: pd.DataFrame) -> pd.DataFrame:
-        out = {"query_id": np.empty(0, np.int64), "ids": [], "scores": []}
+        out = {"query_id": np.empty(0, np.int64), "ids": pd.Series([], dtype=object), "scores": pd.Series([], dtype=object)}
         if len(part) and len(queries):
             ids, x = _distinct(part)
             qid, qx = _distinct(queries)

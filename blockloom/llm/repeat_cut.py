@@ -127,7 +127,7 @@ def _compare(pdf: pd.DataFrame) -> pd.DataFrame:
     order = np.lexsort((keys, ids))
     cuts = np.flatnonzero((np.diff(ids[order]) != 0) | (np.diff(keys[order]) != 0)) + 1
     parts = np.split(order, cuts) if len(order) else []
-    return pd.DataFrame({"id": [int(ids[p[0]]) for p in parts], "key": [int(keys[p[0]]) for p in parts], "hashes": [h[p].tobytes() for p in parts]})
+    return pd.DataFrame({"id": np.array([ids[p[0]] for p in parts], np.int64), "key": np.array([keys[p[0]] for p in parts], np.int64), "hashes": pd.Series([h[p].tobytes() for p in parts], dtype=object)})
 
 
 def _spans(blocks: int, length: int, gram: int):
@@ -248,7 +248,7 @@ def _judge(length: int, step: int):
                 out_id.append(int(ids[part[0]]))
                 out_key.append(int(keys[part[0]]))
                 out_runs.append(np.concatenate([covered[where[i]] + first[i] for i in part]).tobytes())
-        return pd.DataFrame({"id": np.array(out_id, np.int64), "key": np.array(out_key, np.int64), "runs": out_runs})
+        return pd.DataFrame({"id": np.array(out_id, np.int64), "key": np.array(out_key, np.int64), "runs": pd.Series(out_runs, dtype=object)})
 
     return run
 
