@@ -34,8 +34,8 @@ from blockloom.scratch import stage
 
 ORDER = 5
 DISCOUNT = 0.5
-MAX_NODES = 3_000_000
-HOT_WORDS = 1 << 20
+MAX_NODES = 2_000_000
+HOT_WORDS = 1 << 19
 PART_BYTES = 24 << 20
 END_WORD = np.uint64(0x5EED5EED5EED5EED)
 SPACE, END = 32, 10
@@ -79,7 +79,7 @@ class Table:
     """Open-addressed map from codes to float values and a row number."""
 
     def __init__(self, keys: np.ndarray, **values: np.ndarray):
-        bits = max(4, int(max(1, len(keys)) * 2.2).bit_length())
+        bits = max(4, int(max(1, len(keys)) * 1.4).bit_length())
         self.shift = np.uint64(64 - bits)
         size = 1 << bits
         self.keys = np.full(size, np.uint64(0xFFFFFFFFFFFFFFFF))
@@ -149,7 +149,7 @@ class Model:
                 at = np.searchsorted(lower_key, cut_code(key, k - 1))
                 mass = np.bincount(back, weights=lower_c[np.minimum(at, len(lower_c) - 1)], minlength=len(ctx))
             direct = np.log10((c - DISCOUNT) / total[back]) if len(key) else np.zeros(0)
-            self.levels.append({"codes": Table(key), "count": c.astype(np.float64), "direct": direct.astype(np.float64), "contexts": Table(ctx), "total": total, "kinds": kinds, "mass": mass})
+            self.levels.append({"codes": Table(key), "count": c.astype(np.float32), "direct": direct.astype(np.float32), "contexts": Table(ctx), "total": total, "kinds": kinds, "mass": mass})
 
     def cost(self, stream: np.ndarray, live: np.ndarray) -> np.ndarray:
         """log10 probability of each coded place (0 elsewhere)."""
@@ -346,12 +346,18 @@ def score_corpus(docs: DataFrame, held_out: Column, id_col: str = "doc_id", text
                 at = np.minimum(np.searchsorted(keys, w), len(keys) - 1)
                 c = np.where(keys[at] == w, counts[at], 0)
             used, back = np.unique(of, return_inverse=True)
-            out.append(pd.DataFrame({"row": rows[used], "n_known": np.bincount(back, weights=c > 0).astype(np.int64), "base": np.bincount(back, weights=np.log10(c + 0.5))}))
-        return pd.concat(out) if out else pd.DataFrame({"row": np.empty(0, np.int64), "n_known": np.empty(0, np.int64), "base": np.empty(0)})
+            out.append((rows[0], rows[used].tobytes(), np.bincount(back, weights=c > 0).astype(np.int64).tobytes(), np.bincount(back, weights=np.log10(c + 0.5)).tobytes()))
+        return pd.DataFrame({"piece": np.array([x[0] for x in out], np.int64), **{k: pd.Series([x[i] for x in out], dtype=object) for i, k in enumerate(("rows", "known", "base"), 1)}})
+
+    def add_up(parts: pd.DataFrame) -> pd.DataFrame:
+        """The sums of all blocks for the rows of one piece of text."""
+        cat = lambda c, t: np.concatenate([np.frombuffer(x, t) for x in parts[c]])
+        used, back = np.unique(cat("rows", np.int64), return_inverse=True)
+        return pd.DataFrame({"row": used, "k2": np.bincount(back, weights=cat("known", np.int64)).astype(np.int64), "b2": np.bincount(back, weights=cat("base", np.float64))})
 
     asked = passed.where("block >= 0").select("block", "words", "of", "rows")
-    rare = asked.groupBy("block").cogroup(vocabulary.select("block", "keys", "counts").groupBy("block")).applyInPandas(look, "row long, n_known long, base double")
-    rare = rare.groupBy("row").agg(F.sum("n_known").alias("k2"), F.sum("base").alias("b2"))
+    rare = asked.groupBy("block").cogroup(vocabulary.select("block", "keys", "counts").groupBy("block")).applyInPandas(look, "piece long, rows binary, known binary, base binary")
+    rare = rare.groupBy("piece").applyInPandas(add_up, "row long, k2 long, b2 double")
     whole = float(np.log10(n + 0.5 * (v + 1)))
     out = passed.where("block < 0").join(rare, "row", "left")
     return out.select(
