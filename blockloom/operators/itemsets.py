@@ -48,6 +48,19 @@ def maximal_itemsets(transactions: list[frozenset], support: int, root: str | No
             yield from grow((x,), rows[x], items[i + 1 :])
 
 
+def _miner(support: int):
+    """Maximal itemsets of one shard that have its root item."""
+
+    def mine(pdf: pd.DataFrame) -> pd.DataFrame:
+        root = pdf["root"].iloc[0]
+        found = maximal_itemsets([frozenset(x) for x in pdf["items"]], support)
+        out = [(sorted(items), sorted((int(pdf["side"].iloc[i]), int(pdf["eid"].iloc[i])) for i in rows)) for items, rows in found if root in items]
+        members = [[{"side": a, "eid": b} for a, b in m] for _, m in out]
+        return pd.DataFrame({"items": pd.Series([x for x, _ in out], dtype=object), "members": pd.Series(members, dtype=object)})
+
+    return mine
+
+
 def itemset_blocks(profiles: Profiles, q: int = 3, supports: tuple[int, ...] = (30, 2), growth: float = 10.0, threshold: float = 0.0) -> tuple[Blocks, DataFrame]:
     """Blocks and (left_id, right_id, score) of the pairs they cover with a score of at least the last threshold."""
     keys = cut(key_table(profiles, lambda t: K.qgrams(t, q)))
@@ -63,12 +76,7 @@ def itemset_blocks(profiles: Profiles, q: int = 3, supports: tuple[int, ...] = (
         shards = items.select("side", "eid", "items", F.explode("items").alias("own")).where(F.size("items") > 0)
         shards = shards.select("side", "eid", F.col("own.key").alias("root"), F.filter("items", lambda x: x >= F.col("own"))["key"].alias("items"))
 
-        def mine(pdf: pd.DataFrame, support=s) -> pd.DataFrame:
-            root = pdf["root"].iloc[0]
-            out = [(sorted(items), sorted((int(pdf["side"].iloc[i]), int(pdf["eid"].iloc[i])) for i in members)) for items, members in maximal_itemsets([frozenset(x) for x in pdf["items"]], support) if root in items]
-            return pd.DataFrame({"items": pd.Series([x for x, _ in out], dtype=object), "members": pd.Series([[{"side": a, "eid": b} for a, b in m] for _, m in out], dtype=object)})
-
-        sets = cut(shards.groupBy("root").applyInPandas(mine, "items array<string>, members array<struct<side:int,eid:long>>"))
+        sets = cut(shards.groupBy("root").applyInPandas(_miner(s), "items array<string>, members array<struct<side:int,eid:long>>"))
         sets = sets.dropDuplicates(["items"])
         # Maximal among all: no other has the same members and more items, or contains it.
         rare = sets.select("items", "members", F.explode("items").alias("i")).groupBy("i").agg(F.count(F.lit(1)).alias("c"))
