@@ -35,7 +35,7 @@ from blockloom.scratch import stage
 
 CAPACITY = 2048
 END_ID = 0
-TEXT_BYTES = 6 << 20
+TEXT_BYTES = 1 << 20
 GROUP_PIECES = 20_000
 
 
