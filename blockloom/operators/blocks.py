@@ -165,7 +165,7 @@ def attribute_clusters(profiles: Profiles, model: str = "T1G") -> DataFrame:
     ids = cut(names.withColumn("id", F.dense_rank().over(Window.orderBy("attr", "side")).cast("long")))
     link = best.join(ids.select(F.col("side").alias("side1"), F.col("attr").alias("attr1"), F.col("id").alias("left_id")), ["side1", "attr1"]).join(
         ids.select(F.col("side").alias("side2"), F.col("attr").alias("attr2"), F.col("id").alias("right_id")), ["side2", "attr2"])
-    comp = components(link.select("left_id", "right_id"))
+    comp = components(link.select("left_id", "right_id"), one_task_up_to=200_000)
     named = ids.join(comp, F.col("id") == F.col("node"), "left")
     rep = ids.select(F.col("id").alias("component"), F.concat_ws("#", "attr", F.col("side").cast("string")).alias("name"))
     return named.join(rep, "component", "left").select("side", "attr", F.coalesce("name", F.lit("~")).alias("cluster"))

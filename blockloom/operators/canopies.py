@@ -5,6 +5,9 @@ The order of drawing is md5(seed:id). Results equal those of drawing one by one.
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -26,8 +29,40 @@ def _similar(profiles: Profiles, q: int, threshold: float, strict: bool) -> Data
     return cut(one if profiles.two_sided else one.union(sim.select("right_id", "left_id", "similarity")))
 
 
-def canopy_blocks(profiles: Profiles, q: int = 2, w1: float = 0.45, w2: float = 0.60, seed: int = 42) -> Blocks:
-    """A seed's block: pool members with q-gram Jaccard > w1; those > w2 leave the pool with the seed."""
+def _draw(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    """Seeds of one task's close pairs, drawn one by one."""
+    near: dict[int, list[int]] = {}
+    order: dict[int, str] = {}
+    for pdf in batches:
+        for s, e, sp in zip(pdf["s"].tolist(), pdf["e"].tolist(), pdf["sp"].tolist(), strict=True):
+            near.setdefault(s, []).append(e)
+            order[s] = sp
+    gone, seeds = set(), []
+    for s in sorted(order, key=order.get):
+        if s not in gone:
+            seeds.append(s)
+            gone.update(near[s])
+    yield pd.DataFrame({"s": seeds}, dtype="int64")
+
+
+def _drawn_in_rounds(near: DataFrame, close: DataFrame, seed: int) -> DataFrame:
+    """The same seeds, for close graphs of any size: in a round those are drawn that stand before all they are close to."""
+    state = cut(near.select(F.col("s").alias("v")).distinct().withColumn("p", order_of("v", seed)).withColumn("state", F.lit(0)))
+    while not state.where("state = 0").isEmpty():
+        open_ = state.where("state = 0").select("v", "p")
+        rival = close.join(open_.select(F.col("v").alias("s")), "s").join(open_.select(F.col("v").alias("e")), "e").groupBy("s").agg(F.min("ep").alias("least"))
+        seeds = open_.join(rival, F.col("v") == F.col("s"), "left").where(F.col("least").isNull() | (F.col("p") < F.col("least"))).select("v")
+        gone = close.join(seeds.withColumnRenamed("v", "s"), "s").select(F.col("e").alias("v")).distinct()
+        fresh = seeds.withColumn("new", F.lit(1)).union(gone.join(seeds, "v", "left_anti").withColumn("new", F.lit(2)))
+        state = cut(state.join(fresh.groupBy("v").agg(F.min("new").alias("new")), "v", "left").select("v", "p", F.when(F.col("state") > 0, F.col("state")).otherwise(F.coalesce("new", F.lit(0))).alias("state")))
+    return state.where("state = 1").select(F.col("v").alias("s"))
+
+
+def canopy_blocks(profiles: Profiles, q: int = 2, w1: float = 0.45, w2: float = 0.60, seed: int = 42, one_task_up_to: int = 500_000) -> Blocks:
+    """A seed's block: pool members with q-gram Jaccard > w1; those > w2 leave the pool with the seed.
+
+    Seeds of up to one_task_up_to close pairs (counted first) are drawn by one task, of more in rounds; the result is the same.
+    """
     if w2 < w1:
         raise ValueError("w2 must not be below w1")
     near = _similar(profiles, q, w1, True).withColumn("sp", order_of("s", seed)).withColumn("ep", order_of("e", seed))
@@ -39,17 +74,12 @@ def canopy_blocks(profiles: Profiles, q: int = 2, w1: float = 0.45, w2: float =
         members = held.select(F.col("s").cast("string").alias("block_id"), F.lit(1).alias("side"), F.col("e").alias("eid"))
         seeds = held.select(F.col("s").cast("string").alias("block_id"), F.lit(0).alias("side"), F.col("s").alias("eid")).distinct()
         return Blocks(members.unionByName(seeds), True, False)
-    # Seeds: greedy independent set of the close graph in drawing order.
     close = cut(close)
-    state = cut(near.select(F.col("s").alias("v")).distinct().withColumn("p", order_of("v", seed)).withColumn("state", F.lit(0)))
-    while not state.where("state = 0").isEmpty():
-        open_ = state.where("state = 0").select("v", "p")
-        rival = close.join(open_.select(F.col("v").alias("s")), "s").join(open_.select(F.col("v").alias("e")), "e").groupBy("s").agg(F.min("ep").alias("least"))
-        seeds = open_.join(rival, F.col("v") == F.col("s"), "left").where(F.col("least").isNull() | (F.col("p") < F.col("least"))).select("v")
-        gone = close.join(seeds.withColumnRenamed("v", "s"), "s").select(F.col("e").alias("v")).distinct()
-        fresh = seeds.withColumn("new", F.lit(1)).union(gone.join(seeds, "v", "left_anti").withColumn("new", F.lit(2)))
-        state = cut(state.join(fresh.groupBy("v").agg(F.min("new").alias("new")), "v", "left").select("v", "p", F.when(F.col("state") > 0, F.col("state")).otherwise(F.coalesce("new", F.lit(0))).alias("state")))
-    seeds = state.where("state = 1").select(F.col("v").alias("s"))
+    if close.count() <= one_task_up_to:
+        lone = near.select("s").distinct().join(close.select("s").distinct(), "s", "left_anti")
+        seeds = cut(close.select("s", "e", "sp").coalesce(1).mapInPandas(_draw, "s long").union(lone))
+    else:
+        seeds = _drawn_in_rounds(near, close, seed)
     own = seeds.select(F.col("s").alias("e"), order_of("s", seed).alias("leave"))
     leave = close.join(seeds, "s").select("e", F.col("sp").alias("leave")).union(own).groupBy("e").agg(F.min("leave").alias("leave"))
     held = near.join(seeds, "s").join(leave, "e", "left").where(F.col("leave").isNull() | (F.col("leave") >= F.col("sp")))
@@ -57,13 +87,14 @@ def canopy_blocks(profiles: Profiles, q: int = 2, w1: float = 0.45, w2: float =
     return Blocks(members.unionByName(held.select(F.col("s").cast("string").alias("block_id"), F.lit(0).alias("side"), F.col("s").alias("eid")).distinct()), False, False)
 
 
-def nearest_canopy_blocks(profiles: Profiles, q: int = 4, n_place: int = 13, n_remove: int = 1, seed: int = 42, batch: int = 512) -> Blocks:
+def nearest_canopy_blocks(profiles: Profiles, q: int = 4, n_place: int = 13, n_remove: int = 1, seed: int = 42, batch: int = 2048, spare: int = 3) -> Blocks:
     """A seed's block: its n_place most similar pool members (similarity > 0); the n_remove most similar leave with it.
 
-    Seeds are tried in batches in drawing order. Of a batch those are accepted
-    that stand before the first one whose list an earlier one of the batch
-    touched; pools only shrink, so an untouched list is final. Only the batch
-    (its size is a parameter) is walked on the driver.
+    Seeds are tried in batches in drawing order, each with its (1 + spare) * n_place
+    most similar members, so that those which earlier seeds of the batch took
+    can be passed over. A batch ends before the first seed whose list could run
+    short; pools only shrink, so all before it is final. Only the batch (its
+    size is a parameter) is walked on the driver.
     """
     if n_remove > n_place:
         raise ValueError("n_remove must not exceed n_place")
@@ -71,11 +102,11 @@ def nearest_canopy_blocks(profiles: Profiles, q: int = 4, n_place: int = 13, n_r
     pool = cut(profiles.entities().where("side = 0").select(F.col("eid").alias("v"), order_of("eid", seed).alias("p")))
     gone = None  # entities that left: (v), of side 1 where two-sided
     placed = []
-    rank = Window.partitionBy("s").orderBy(F.desc("similarity"), "e")
+    rank, fetched = Window.partitionBy("s").orderBy(F.desc("similarity"), "e"), (1 + spare) * n_place
     while not (drawn := pool.orderBy("p").limit(batch)).isEmpty():
         drawn = cut(drawn)
         alive = near if gone is None else near.join(gone.withColumnRenamed("v", "e"), "e", "left_anti")
-        top = alive.join(drawn.select(F.col("v").alias("s")), "s").withColumn("r", F.row_number().over(rank)).where(F.col("r") <= n_place)
+        top = alive.join(drawn.select(F.col("v").alias("s")), "s").withColumn("r", F.row_number().over(rank)).where(F.col("r") <= fetched)
         lists = top.groupBy("s").agg(F.sort_array(F.collect_list(F.struct("r", "e"))).alias("list"))
         rows = drawn.join(lists, F.col("v") == F.col("s"), "left").orderBy("p").collect()
         left, accepted, seeds = set(), [], []
@@ -83,8 +114,9 @@ def nearest_canopy_blocks(profiles: Profiles, q: int = 4, n_place: int = 13, n_r
             if not profiles.two_sided and row["v"] in left:
                 seeds.append(row["v"])
                 continue
-            members = [x["e"] for x in row["list"] or []]
-            if any(m in left for m in members):
+            ranked = [x["e"] for x in row["list"] or []]
+            members = [e for e in ranked if e not in left][:n_place]
+            if len(members) < n_place and len(ranked) == fetched:
                 break
             seeds.append(row["v"])
             if members:

@@ -2,23 +2,47 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from blockloom.scratch import cut
 
 
-def components(edges: DataFrame, left: str = "left_id", right: str = "right_id", max_rounds: int = 60) -> DataFrame:
+def _settle(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    """Components of the edges of one task."""
+    up: dict[int, int] = {}
+
+    def top(x: int) -> int:
+        while up.setdefault(x, x) != x:
+            up[x] = up[up[x]]
+            x = up[x]
+        return x
+
+    for pdf in batches:
+        for u, v in zip(pdf["u"].tolist(), pdf["v"].tolist(), strict=True):
+            a, b = top(u), top(v)
+            up[max(a, b)] = min(a, b)
+    nodes = list(up)
+    yield pd.DataFrame({"node": nodes, "component": [top(x) for x in nodes]}, dtype="int64")
+
+
+def components(edges: DataFrame, left: str = "left_id", right: str = "right_id", max_rounds: int = 60, one_task_up_to: int = 0) -> DataFrame:
     """(node, component): component is the least node reachable; nodes without edges are absent.
 
     Every node alternately hands its least neighbour to its larger neighbours
     and to its smaller ones, until the edges are stars around the least nodes;
     that takes a number of rounds logarithmic in the size of the components.
     Minima are combined before they are shuffled, and hubs are split by the
-    adaptive skew join. Self-edges are dropped.
+    adaptive skew join. Self-edges are dropped. Up to one_task_up_to edges
+    (counted first) are settled by one task instead, with the same result.
     """
     e = edges.select(F.greatest(left, right).cast("long").alias("u"), F.least(left, right).cast("long").alias("v"))
     e = cut(e.where("u != v").distinct())
+    if one_task_up_to and e.count() <= one_task_up_to:
+        return cut(e.coalesce(1).mapInPandas(_settle, "node long, component long"))
     mark = _mark(e)
     for _ in range(max_rounds):
         both = e.union(e.select(F.col("v").alias("u"), F.col("u").alias("v")))

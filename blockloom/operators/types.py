@@ -17,6 +17,7 @@ from blockloom.operators.components import components
 from blockloom.scratch import cut
 from blockloom.sources.profiles import Profiles
 
+ONE_TASK = 200_000  # links of types that one task merges at once
 
 def token_links(keys: DataFrame, theta: float) -> DataFrame:
     """(a, b), a < b, of linked tokens."""
@@ -73,7 +74,7 @@ def token_types(keys: DataFrame, theta: float, epsilon: float, overlap: str = "j
         if merge.isEmpty():
             break
         ids = cut(types.select("name", F.xxhash64("name").alias("id")))
-        comp = components(merge.join(ids.select(F.col("name").alias("p"), F.col("id").alias("left_id")), "p").join(ids.select(F.col("name").alias("q"), F.col("id").alias("right_id")), "q").select("left_id", "right_id"))
+        comp = components(merge.join(ids.select(F.col("name").alias("p"), F.col("id").alias("left_id")), "p").join(ids.select(F.col("name").alias("q"), F.col("id").alias("right_id")), "q").select("left_id", "right_id"), one_task_up_to=ONE_TASK)
         grouped = types.join(ids, "name").join(comp, F.col("id") == F.col("node"), "left").withColumn("g", F.coalesce("component", "id"))
         types = cut(grouped.groupBy("g").agg(F.sort_array(F.array_distinct(F.flatten(F.collect_list("tokens")))).alias("tokens")).select(F.array_join("tokens", " ").alias("name"), "tokens"))
     linked = types.select(F.md5("name").alias("type_id"), F.explode("tokens").alias("token"))

@@ -11,7 +11,7 @@ from blockloom import queries as Q
 from blockloom.functions import keys as K
 from blockloom.operators import blocks as B
 from blockloom.operators import comparisons as C
-from blockloom.operators.canopies import canopy_blocks, order_of
+from blockloom.operators.canopies import canopy_blocks, nearest_canopy_blocks, order_of
 from blockloom.operators.cleaning import filter_blocks, purge
 from blockloom.operators.components import components
 from blockloom.operators.itemsets import maximal_itemsets
@@ -82,8 +82,9 @@ def test_empty_and_blank(spark):
 
 def test_components(spark):
     chain = spark.createDataFrame([(i, i + 1) for i in range(40)] + [(100, 7), (200, 201), (5, 5)], "left_id long, right_id long")
-    got = {r["node"]: r["component"] for r in components(chain).collect()}
-    assert {got[i] for i in [*range(41), 100]} == {0} and got[201] == 200 == got[200]
+    for bound in (0, 1000):
+        got = {r["node"]: r["component"] for r in components(chain, one_task_up_to=bound).collect()}
+        assert {got[i] for i in [*range(41), 100]} == {0} and got[201] == 200 == got[200]
 
 
 def test_canopies_like_one_by_one(spark):
@@ -99,7 +100,15 @@ def test_canopies_like_one_by_one(spark):
         if near:
             expected[str(s)] = near | {s}
         pool = [e for e in pool if round(sim(s, e), 9) <= 0.5]
-    assert grouped(canopy_blocks(p, 2, 0.3, 0.5)) == expected
+    assert grouped(canopy_blocks(p, 2, 0.3, 0.5)) == expected == grouped(canopy_blocks(p, 2, 0.3, 0.5, one_task_up_to=0))
+    pool, expected = list(order), {}
+    while pool:
+        s = pool.pop(0)
+        near = sorted((e for e in pool if sets[s] & sets[e]), key=lambda e: (-round(sim(s, e), 9), e))[:3]
+        if near:
+            expected[str(s)] = {*near, s}
+        pool = [e for e in pool if e not in near[:2]]
+    assert grouped(nearest_canopy_blocks(p, 2, 3, 2)) == expected == grouped(nearest_canopy_blocks(p, 2, 3, 2, batch=4, spare=0))
 
 
 def test_cliques_and_itemsets_exhaustively():
