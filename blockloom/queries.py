@@ -28,7 +28,7 @@ MODELS = [c["model"] for c in T.grid("attribute")]
 
 
 def docs(spark, d):
-    return P.one_collection(P.from_columns(W.table(spark, d, "documents"), "doc_id", ["text"]))
+    return P.one_collection(P.from_columns(P.spread(W.table(spark, d, "documents").select("doc_id", "text")), "doc_id", ["text"]))
 
 
 def customers(spark, d):

@@ -19,6 +19,15 @@ class Profiles:
         return self.values.select("side", "eid").distinct()
 
 
+def spread(df: DataFrame) -> DataFrame:
+    """df dealt over the cores where its files give fewer tasks than there are cores; otherwise as it is.
+
+    A table of few row groups would be tokenised by few tasks.
+    """
+    cores = df.sparkSession.sparkContext.defaultParallelism
+    return df.repartition(cores) if df.rdd.getNumPartitions() < cores else df
+
+
 def _tidy(df: DataFrame) -> DataFrame:
     return df.where(F.col("value").isNotNull() & (F.trim("value") != ""))
 
