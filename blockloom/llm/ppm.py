@@ -7,9 +7,12 @@ symbol gives half a count to it) leads to the next shorter one, in which the
 symbols of the longer one are excluded. Below order 0 the bytes
 left are equally likely.
 
-Counts of a corpus (pretrained) are gathered by packed partial counts; all of
-it folds into hash tables, so that scoring looks most bytes up once. For
-streams that learn as they go (adaptive) there is AdaptiveModel.
+Counts of a corpus (pretrained) are gathered by packed partial counts and stay
+whole, dealt by the last bytes of the context, so that one shard has every
+longer context that ends in them; the few shorter contexts go to all shards.
+What a byte costs depends on its code alone: the costs of the commonest codes
+are broadcast, the others are asked of their shards. For streams that learn as
+they go (adaptive) there is AdaptiveModel.
 
 A text is coded as its lower-cased words, each followed by a space, then a
 line end: the tokens that the base measure counts.
@@ -34,9 +37,11 @@ from blockloom.scratch import stage
 
 ORDER = 5
 DISCOUNT = 0.5
-MAX_NODES = 2_000_000
+HOT_CODES = 2_000_000
 HOT_WORDS = 1 << 19
-PART_BYTES = 24 << 20
+DEALT_BY = 3
+ASKED_BYTES = 96 << 20
+PART_BYTES = 12 << 20
 END_WORD = np.uint64(0x5EED5EED5EED5EED)
 SPACE, END = 32, 10
 
@@ -75,6 +80,15 @@ def cut_code(code: np.ndarray, order: int) -> np.ndarray:
     return code & np.uint64((1 << (8 * (order + 1))) - 1)
 
 
+def word_block(words_: np.ndarray, blocks: int) -> np.ndarray:
+    return ((words_ * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(40)) % np.uint64(blocks)).astype(np.int64)
+
+
+def gram_block(code: np.ndarray, order: int, blocks: int) -> np.ndarray:
+    """The shard of each code: by the last bytes of its context."""
+    return word_block((code >> np.uint64(8)) & np.uint64((1 << (8 * min(order, DEALT_BY))) - 1), blocks)
+
+
 class Table:
     """Open-addressed map from codes to float values and a row number."""
 
@@ -120,23 +134,16 @@ class Table:
 
 
 class Model:
-    """A frozen model from counts of (context, symbol) at the highest order (or of each order)."""
+    """A frozen model from counts of (context, symbol) at the highest order.
 
-    def __init__(self, keys: np.ndarray, counts: np.ndarray, order: int, max_nodes: int = MAX_NODES):
+    low: (order, keys, counts) where the counts are of one shard; from that order down they are those of all shards.
+    """
+
+    def __init__(self, keys: np.ndarray, counts: np.ndarray, order: int, low: tuple[int, np.ndarray, np.ndarray] | None = None):
         self.order = order
         tables = {order: (keys, counts)}
         for k in range(order - 1, -1, -1):
-            up, c = tables[k + 1]
-            low, back = np.unique(cut_code(up, k), return_inverse=True)
-            tables[k] = (low, np.bincount(back, weights=c).astype(np.int64) if len(low) else c)
-        # Beyond max_nodes the rarest nodes of the longest contexts go; shorter contexts keep their counts.
-        spare = sum(len(k) for k, _ in tables.values()) - max_nodes
-        for k in range(order, 0, -1):
-            if spare > 0:
-                key, c = tables[k]
-                limit = np.sort(c)[min(spare, len(c)) - 1]
-                tables[k] = (key[c > limit], c[c > limit])
-                spare -= int((c <= limit).sum())
+            tables[k] = low[1:] if low and low[0] == k else _merge(cut_code(tables[k + 1][0], k), tables[k + 1][1])
         self.levels = []
         for k in range(order + 1):
             key, c = tables[k]
@@ -149,13 +156,18 @@ class Model:
                 at = np.searchsorted(lower_key, cut_code(key, k - 1))
                 mass = np.bincount(back, weights=lower_c[np.minimum(at, len(lower_c) - 1)], minlength=len(ctx))
             direct = np.log10((c - DISCOUNT) / total[back]) if len(key) else np.zeros(0)
-            self.levels.append({"codes": Table(key), "count": c.astype(np.float32), "direct": direct.astype(np.float32), "contexts": Table(ctx), "total": total, "kinds": kinds, "mass": mass})
+            self.levels.append({"codes": Table(key), "count": c.astype(float), "direct": direct, "contexts": Table(ctx), "total": total, "kinds": kinds, "mass": mass})
 
     def cost(self, stream: np.ndarray, live: np.ndarray) -> np.ndarray:
         """log10 probability of each coded place (0 elsewhere)."""
         out = np.zeros(len(stream))
-        code = codes(stream, self.order)
-        todo = np.flatnonzero(live)
+        out[live] = self.cost_of(codes(stream, self.order)[live])
+        return out
+
+    def cost_of(self, code: np.ndarray) -> np.ndarray:
+        """log10 probability of the symbol of each code."""
+        out = np.zeros(len(code))
+        todo = np.arange(len(code))
         seen = np.full(len(todo), -1, np.int64)  # the context of one order more, where it was seen
         for k in range(self.order, -1, -1):
             if not len(todo):
@@ -220,8 +232,12 @@ class AdaptiveModel:
 
 
 def _merge(keys: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    u, back = np.unique(keys, return_inverse=True)
-    return u, np.bincount(back, weights=counts).astype(np.int64) if len(u) else np.empty(0, np.int64)
+    if not len(keys):
+        return keys, np.empty(0, np.int64)
+    order_ = np.argsort(keys)
+    keys = keys[order_]
+    first = np.flatnonzero(np.append(True, keys[1:] != keys[:-1]))
+    return keys[first], np.add.reduceat(counts[order_], first)
 
 
 def _gather(order: int, word_blocks: int, gram_blocks: int):
@@ -240,7 +256,7 @@ def _gather(order: int, word_blocks: int, gram_blocks: int):
                 if kind == "w" and docs:
                     keys, counts = np.append(keys, END_WORD), np.append(counts, docs)
                     docs = 0
-                block = ((keys * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(40)) % np.uint64(blocks)).astype(np.int64)
+                block = word_block(keys, blocks) if kind == "w" else gram_block(keys, order, blocks)
                 order_ = np.argsort(block, kind="stable")
                 cuts = np.searchsorted(block[order_], np.arange(blocks + 1))
                 rows = [(base + b, keys[m].tobytes(), counts[m].astype(np.int64).tobytes()) for b in range(blocks) if len(m := order_[cuts[b] : cuts[b + 1]])]
@@ -282,10 +298,44 @@ def _top(n: int):
     return run
 
 
-def score_corpus(docs: DataFrame, held_out: Column, id_col: str = "doc_id", text_col: str = "text", order: int = ORDER, max_nodes: int = MAX_NODES) -> DataFrame:
+def _top_costs(share: float):
+    """The commonest codes of each shard with their costs; their contexts are whole there."""
+
+    def run(batches):
+        for pdf in batches:
+            out = []
+            for k, c in zip(pdf["keys"], pdf["counts"], strict=True):
+                keys, counts = np.frombuffer(k, np.uint64), np.frombuffer(c, np.int64)
+                _, back = np.unique(keys >> np.uint64(8), return_inverse=True)
+                cost = np.log10((counts - DISCOUNT) / np.bincount(back, weights=counts)[back])
+                best = np.argsort(-counts, kind="stable")[: int(share * len(keys))]
+                out.append((keys[best].tobytes(), cost[best].tobytes()))
+            yield pd.DataFrame(out, columns=["keys", "costs"])
+
+    return run
+
+
+def _shorter(grams: DataFrame, order: int) -> tuple[int, np.ndarray, np.ndarray] | None:
+    """Counts over all shards of the longest contexts that shards share: of DEALT_BY - 1 bytes."""
+    k = min(order, DEALT_BY) - 1
+    if k < 0:
+        return None
+
+    def cut_down(batches):
+        for pdf in batches:
+            for key, c in zip(pdf["keys"], pdf["counts"], strict=True):
+                key, c = _merge(cut_code(np.frombuffer(key, np.uint64), k), np.frombuffer(c, np.int64))
+                yield pd.DataFrame({"code": key.astype(np.int64), "n": c})
+
+    got = grams.select("keys", "counts").mapInPandas(cut_down, "code long, n long").groupBy("code").agg(F.sum("n").alias("n")).toPandas().sort_values("code")
+    return k, got["code"].to_numpy(np.int64).astype(np.uint64), got["n"].to_numpy(np.int64)
+
+
+def score_corpus(docs: DataFrame, held_out: Column, id_col: str = "doc_id", text_col: str = "text", order: int = ORDER, hot_codes: int = HOT_CODES, hot_words: int = HOT_WORDS) -> DataFrame:
     """One row per input row: id, held_out, n_tokens, n_known, train_tokens, base_score, score.
 
-    The model and the base learn from the rows where held_out is false.
+    The model and the base learn from the rows where held_out is false. hot_codes and hot_words
+    say how many are broadcast; the result is the same for any.
     """
     spark = docs.sparkSession
     size = docs.agg(F.sum(F.octet_length(text_col))).first()[0] or 0
@@ -296,23 +346,34 @@ def score_corpus(docs: DataFrame, held_out: Column, id_col: str = "doc_id", text
     vocabulary = counted.where(F.col("block") < word_blocks)
     v, n = vocabulary.agg(F.sum("distinct"), F.sum("total")).first()
     v, n = v or 0, n or 0
-    hot = vocabulary.select("keys", "counts").mapInPandas(_top(-(-HOT_WORDS // word_blocks)), "keys binary, counts binary").toPandas()
+    hot = vocabulary.select("keys", "counts").mapInPandas(_top(-(-hot_words // word_blocks)), "keys binary, counts binary").toPandas()
     hot_keys = np.concatenate([np.empty(0, np.uint64), *[np.frombuffer(x, np.uint64) for x in hot["keys"]]])
     hot_counts = np.concatenate([np.empty(0, np.int64), *[np.frombuffer(x, np.int64) for x in hot["counts"]]])
-    model = _collected(counted.where(F.col("block") >= word_blocks), order, max_nodes)
-    shared = spark.sparkContext.broadcast((model, Table(hot_keys), hot_counts))
+    grams = counted.where(F.col("block") >= word_blocks)
+    distinct = grams.agg(F.sum("distinct")).first()[0] or 0
+    low = _shorter(grams, order)
+    top = grams.select("keys", "counts").mapInPandas(_top_costs(min(1.0, hot_codes / max(1, distinct))), "keys binary, costs binary").toPandas()
+    top_codes = np.concatenate([np.empty(0, np.uint64), *[np.frombuffer(x, np.uint64) for x in top["keys"]]])
+    top_costs = np.concatenate([np.empty(0), *[np.frombuffer(x, np.float64) for x in top["costs"]]])
+    shared = spark.sparkContext.broadcast((Table(top_codes), top_costs, Table(hot_keys), hot_counts))
+    shared_low = spark.sparkContext.broadcast(low)
+    del top, hot
     slim = docs.select(F.monotonically_increasing_id().alias("row"), F.col(id_col).cast("long").alias("id"), held_out.alias("held_out"), F.col(text_col).alias("text"))
 
     def score(batches):
-        model, table, counts = shared.value
+        top, costs, table, counts = shared.value
         for batch in batches:
             row = batch.column("row").to_numpy()
             buf, offsets = flat(batch.column("text"))
             for lo, hi in pieces(offsets):
                 b, o = buf[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo]
-                stream, live, at, (s, e, of) = coded(b, o, model.order)
+                stream, live, at, (s, e, of) = coded(b, o, order)
                 m = hi - lo
-                lm = np.bincount(at, weights=model.cost(stream, live), minlength=m)
+                code, of_code = codes(stream, order)[live], at[live]
+                found = top.find(code)
+                known = found >= 0
+                lm = np.bincount(of_code[known], weights=costs[found[known]], minlength=m)
+                code, of_code = code[~known], of_code[~known]
                 w = slices(prefix_sums(lower(b)), s, e)
                 w, of = np.append(w, np.full(m, END_WORD)), np.append(of, np.arange(m))
                 found = table.find(w)
@@ -321,16 +382,17 @@ def score_corpus(docs: DataFrame, held_out: Column, id_col: str = "doc_id", text
                 n_known = np.bincount(of[known], minlength=m)
                 z = [None] * m
                 yield _scored([-1] * m, row[lo:hi], batch.column("id").slice(lo, m), batch.column("held_out").slice(lo, m), np.bincount(of, minlength=m), n_known, base, lm, z, z, z)
-                # The rest of the words goes to where their counts are.
+                # The rest of the words and codes goes to where their counts are.
                 mine, of = w[~known], of[~known]
+                block = np.concatenate([word_block(mine, word_blocks), word_blocks + gram_block(code, order, gram_blocks)])
+                mine, of = np.concatenate([mine, code]), np.concatenate([of, of_code])
                 if len(mine):
-                    block = ((mine * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(40)) % np.uint64(word_blocks)).astype(np.int64)
                     order_ = np.argsort(block, kind="stable")
-                    cuts = np.searchsorted(block[order_], np.arange(word_blocks + 1))
-                    parts = [(k, order_[cuts[k] : cuts[k + 1]]) for k in range(word_blocks) if cuts[k + 1] > cuts[k]]
+                    used, cuts = np.unique(block[order_], return_index=True)
+                    parts = np.split(order_, cuts[1:])
                     j, zero = len(parts), np.zeros(len(parts))
-                    yield _scored([k for k, _ in parts], zero.astype(np.int64), pa.nulls(j, pa.int64()), pa.nulls(j, pa.bool_()), zero.astype(np.int64), zero.astype(np.int64), zero, zero,
-                                  [mine[p].tobytes() for _, p in parts], [of[p].astype(np.int32).tobytes() for _, p in parts], [row[lo:hi].tobytes()] * j)
+                    yield _scored(used, np.full(j, row[lo]), pa.nulls(j, pa.int64()), pa.nulls(j, pa.bool_()), zero.astype(np.int64), zero.astype(np.int64), zero, zero,
+                                  [mine[p].tobytes() for p in parts], [of[p].astype(np.int32).tobytes() for p in parts], [row[lo:hi].tobytes()] * j)
 
     schema = "block int, row long, id long, held_out boolean, n_tokens long, n_known long, base double, lm double, words binary, of binary, rows binary"
     passed = stage(slim.mapInArrow(score, schema), "lm_scores")
@@ -338,61 +400,46 @@ def score_corpus(docs: DataFrame, held_out: Column, id_col: str = "doc_id", text
     def look(asked: pd.DataFrame, table: pd.DataFrame) -> pd.DataFrame:
         keys = np.concatenate([np.empty(0, np.uint64), *[np.frombuffer(x, np.uint64) for x in table["keys"]]])
         counts = np.concatenate([np.empty(0, np.int64), *[np.frombuffer(x, np.int64) for x in table["counts"]]])
+        words_ = len(asked) and asked["block"].iloc[0] < word_blocks
+        model = Model(keys, counts, order, shared_low.value) if len(asked) and not words_ else None
         out = []
         for w, of, rows in zip(asked["words"], asked["of"], asked["rows"], strict=True):
             w, of, rows = np.frombuffer(w, np.uint64), np.frombuffer(of, np.int32), np.frombuffer(rows, np.int64)
-            c = np.zeros(len(w), np.int64)
-            if len(keys):
-                at = np.minimum(np.searchsorted(keys, w), len(keys) - 1)
-                c = np.where(keys[at] == w, counts[at], 0)
             used, back = np.unique(of, return_inverse=True)
-            out.append((rows[0], rows[used].tobytes(), np.bincount(back, weights=c > 0).astype(np.int64).tobytes(), np.bincount(back, weights=np.log10(c + 0.5)).tobytes()))
-        return pd.DataFrame({"piece": np.array([x[0] for x in out], np.int64), **{k: pd.Series([x[i] for x in out], dtype=object) for i, k in enumerate(("rows", "known", "base"), 1)}})
+            known, base, lm = np.zeros(len(used), np.int64), np.zeros(len(used)), np.zeros(len(used))
+            if words_:
+                c = np.zeros(len(w), np.int64)
+                if len(keys):
+                    at = np.minimum(np.searchsorted(keys, w), len(keys) - 1)
+                    c = np.where(keys[at] == w, counts[at], 0)
+                known, base = np.bincount(back, weights=c > 0).astype(np.int64), np.bincount(back, weights=np.log10(c + 0.5))
+            else:
+                lm = np.bincount(back, weights=model.cost_of(w))
+            out.append((rows[0], rows[used].tobytes(), known.tobytes(), base.tobytes(), lm.tobytes()))
+        return pd.DataFrame({"piece": np.array([x[0] for x in out], np.int64), **{k: pd.Series([x[i] for x in out], dtype=object) for i, k in enumerate(("rows", "known", "base", "lm"), 1)}})
 
     def add_up(parts: pd.DataFrame) -> pd.DataFrame:
         """The sums of all blocks for the rows of one piece of text."""
         cat = lambda c, t: np.concatenate([np.frombuffer(x, t) for x in parts[c]])
         used, back = np.unique(cat("rows", np.int64), return_inverse=True)
-        return pd.DataFrame({"row": used, "k2": np.bincount(back, weights=cat("known", np.int64)).astype(np.int64), "b2": np.bincount(back, weights=cat("base", np.float64))})
-
-    asked = passed.where("block >= 0").select("block", "words", "of", "rows")
-    rare = asked.groupBy("block").cogroup(vocabulary.select("block", "keys", "counts").groupBy("block")).applyInPandas(look, "piece long, rows binary, known binary, base binary")
-    rare = rare.groupBy("piece").applyInPandas(add_up, "row long, k2 long, b2 double")
+        return pd.DataFrame({"row": used, "k2": np.bincount(back, weights=cat("known", np.int64)).astype(np.int64), "b2": np.bincount(back, weights=cat("base", np.float64)), "l2": np.bincount(back, weights=cat("lm", np.float64))})
+
+    # What is asked of one block is dealt to several tasks where it is much.
+    asked = passed.where("block >= 0")
+    most = asked.groupBy("block").agg(F.sum(F.octet_length("words")).alias("b")).agg(F.max("b")).first()[0] or 0
+    parts = most // ASKED_BYTES + 1
+    asked = asked.select("block", F.pmod(F.xxhash64("row"), F.lit(parts)).alias("part"), "words", "of", "rows")
+    tables = counted.select("block", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(parts - 1).cast("long"))).alias("part"), "keys", "counts")
+    rare = asked.groupBy("block", "part").cogroup(tables.groupBy("block", "part")).applyInPandas(look, "piece long, rows binary, known binary, base binary, lm binary")
+    rare = rare.groupBy("piece").applyInPandas(add_up, "row long, k2 long, b2 double, l2 double")
     whole = float(np.log10(n + 0.5 * (v + 1)))
     out = passed.where("block < 0").join(rare, "row", "left")
     return out.select(
         F.col("id").alias(id_col), "held_out", "n_tokens", (F.col("n_known") + F.coalesce("k2", F.lit(0))).alias("n_known"), F.lit(n).cast("long").alias("train_tokens"),
-        (F.col("base") + F.coalesce("b2", F.lit(0.0)) - F.col("n_tokens") * F.lit(whole)).alias("base_score"), F.col("lm").alias("score"),
+        (F.col("base") + F.coalesce("b2", F.lit(0.0)) - F.col("n_tokens") * F.lit(whole)).alias("base_score"), (F.col("lm") + F.coalesce("l2", F.lit(0.0))).alias("score"),
     )
 
 
-def _collected(grams: DataFrame, order: int, max_nodes: int) -> Model:
-    """The model on the driver. Its size is checked first: of the longest contexts only nodes frequent enough to fit are fetched."""
-    least, held = 1, grams.agg(F.sum("distinct")).first()[0] or 0
-    if held > 2 * max_nodes:
-        def histogram(batches):
-            for pdf in batches:
-                for c in pdf["counts"]:
-                    yield pd.DataFrame({"h": [np.bincount(np.minimum(np.frombuffer(c, np.int64), 4095), minlength=4096).tolist()]})
-
-        h = grams.select("counts").mapInPandas(histogram, "h array<long>")
-        h = h.select(F.posexplode("h").alias("c", "n")).groupBy("c").agg(F.sum("n").alias("n")).toPandas().sort_values("c")
-        above = h["n"].to_numpy()[::-1].cumsum()[::-1]
-        least = int(h["c"].to_numpy()[np.argmax(above <= 2 * max_nodes)])
-
-    def frequent(batches):
-        for pdf in batches:
-            out = []
-            for k, c in zip(pdf["keys"], pdf["counts"], strict=True):
-                c = np.frombuffer(c, np.int64)
-                out.append((np.frombuffer(k, np.uint64)[c >= least].tobytes(), c[c >= least].tobytes()))
-            yield pd.DataFrame(out, columns=["keys", "counts"])
-
-    got = grams.select("keys", "counts").mapInPandas(frequent, "keys binary, counts binary").toPandas()
-    keys, counts = _merge(np.concatenate([np.empty(0, np.uint64), *[np.frombuffer(x, np.uint64) for x in got["keys"]]]), np.concatenate([np.empty(0, np.int64), *[np.frombuffer(x, np.int64) for x in got["counts"]]]))
-    return Model(keys, counts, order, max_nodes)
-
-
 def _scored(block, row, id_, held, n_tokens, n_known, base, lm, words_, of, rows) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays(
         [pa.array(block, pa.int32()), pa.array(row, pa.int64()), id_, held, pa.array(n_tokens, pa.int64()), pa.array(n_known, pa.int64()), pa.array(base, pa.float64()), pa.array(lm, pa.float64()), pa.array(words_, pa.binary()), pa.array(of, pa.binary()), pa.array(rows, pa.binary())],

@@ -207,3 +207,50 @@ def test_pipeline_keeps_columns_and_decides(spark):
         after = f(spark, docs, SMALL)
         assert after.columns == docs.columns and 0 < after.count() <= docs.count(), name
         docs = after.persist()
+
+
+def by_matching(stream, counts, order):
+    """log10 probability of a stream behind `order` line ends, from dicts of symbols by context."""
+    total = 0.0
+    for i in range(order, len(stream)):
+        excluded = set()
+        for k in range(order, -1, -1):
+            left = {s: c for s, c in counts.get(stream[i - k : i], {}).items() if s not in excluded}
+            if stream[i] in left:
+                total += np.log10((left[stream[i]] - 0.5) / sum(left.values()))
+                break
+            if left:
+                total += np.log10(0.5 * len(left) / sum(left.values()))
+            excluded |= left.keys()
+        else:
+            total -= np.log10(256 - len(excluded))
+    return total
+
+
+@pytest.mark.parametrize("order, hot", [(5, None), (5, 40), (5, 0), (2, 10)])
+def test_language_model_by_brute_force(spark, order, hot):
+    rng = np.random.default_rng(5)
+    vocabulary = ["".join(chr(97 + c) for c in rng.integers(0, 26, rng.integers(1, 9))) for _ in range(300)]
+    rows = [(i, " ".join(vocabulary[int(300 * x * x)] for x in rng.random(rng.integers(0, 60)))) for i in range(80)] + [(80, None), (81, "É unseen? ÿ"), (81, "Zq zq"), (83, "")]
+    held = {i for i, _ in rows if i % 5 == 1}
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    words = {i: (t or "").lower().split() for i, t in rows}
+    train, counts = Counter(), {}
+    streams = lambda t: b"\n" * order + b"".join(w.encode() + b" " for w in (t or "").lower().split()) + b"\n"
+    for i, t in rows:
+        if i in held:
+            continue
+        train.update([*words[i], None])
+        s = streams(t)
+        for at in range(order, len(s)):
+            for k in range(order + 1):
+                counts.setdefault(s[at - k : at], Counter())[s[at]] += 1
+    n = sum(train.values())
+    expected = []
+    for i, t in rows:
+        tokens = [*(t or "").lower().split(), None]
+        base = sum(np.log10((train[w] + 0.5) / (n + 0.5 * (len(train) + 1))) for w in tokens)
+        expected.append((i, i in held, len(tokens), sum(w in train for w in tokens), n, round(base, 6), round(by_matching(streams(t), counts, order), 6)))
+    extra = {} if hot is None else {"hot_codes": hot, "hot_words": 8}
+    got = ppm.score_corpus(docs, F.col("doc_id") % 5 == 1, order=order, **extra).collect()
+    assert sorted((*r[:5], round(r[5], 6), round(r[6], 6)) for r in got) == sorted(expected)
