@@ -66,34 +66,36 @@ def gold_matcher(gold: DataFrame) -> Callable[[DataFrame, Profiles], DataFrame]:
     return lambda pairs, profiles: pairs.join(gold, ["left_id", "right_id"], "left_semi")
 
 
-def iterate(blocks: Blocks, profiles: Profiles, matcher, max_rounds: int = 20) -> tuple[DataFrame, int]:
+def iterate(blocks: Blocks, profiles: Profiles, matcher) -> tuple[DataFrame, int]:
     """(eid, cluster_id) and the number of comparisons made; one collection only.
 
-    Matched profiles merge: the merged one stands for both in all their blocks
-    and is compared anew; pairs compared before are not repeated.
+    Matched profiles merge: the merged one stands for both in all their blocks and is compared anew
+    with all that share one. Pairs of which neither has changed are not repeated. Ends where no pair
+    is left or none matches; each round but the last merges, so that it does end.
     """
     if blocks.two_sided:
         raise ValueError("iterative resolution is for one collection")
     label = cut(profiles.values.select("eid").distinct().withColumn("cluster_id", F.col("eid")))
-    done, made = None, 0
-    for _ in range(max_rounds):
+    changed, made = None, 0
+    while True:
         members = blocks.members.join(label, "eid").select("block_id", F.lit(0).alias("side"), F.col("cluster_id").alias("eid")).distinct()
         pairs = propagate(blocks.keep(members), "distinct")
-        if done is not None:
-            pairs = pairs.join(done, ["left_id", "right_id"], "left_anti")
+        if changed is not None:
+            # All pairs of a round are compared in it, so only those of a cluster it changed are new.
+            left, right = changed.select(F.col("cluster_id").alias("left_id"), F.lit(True).alias("l")), changed.select(F.col("cluster_id").alias("right_id"), F.lit(True).alias("r"))
+            pairs = pairs.join(left, "left_id", "left").join(right, "right_id", "left").where("l or r").select("left_id", "right_id")
         pairs = cut(pairs)
         n = pairs.count()
         if not n:
-            break
+            return label, made
         made += n
         merged = profiles.values.join(label, "eid").select("side", F.col("cluster_id").alias("eid"), "attr", "value")
         found = cut(matcher(pairs, Profiles(merged)))
-        done = cut(pairs if done is None else done.union(pairs))
         if found.isEmpty():
-            break
+            return label, made
         comp = components(found).select(F.col("node").alias("cluster_id"), "component")
+        changed = cut(comp.select(F.col("component").alias("cluster_id")).distinct())
         label = cut(label.join(comp, "cluster_id", "left").select("eid", F.coalesce("component", "cluster_id").alias("cluster_id")))
-    return label, made
 
 
 def blocking_graph(blocks: Blocks) -> DataFrame:

@@ -137,3 +137,21 @@ def test_against_sql(spark, name):
     cols = list(got.columns)
     norm = lambda d: sorted(map(tuple, d[cols].round(6).astype(str).to_numpy()))
     assert norm(got) == norm(want)
+
+
+def test_iterate_compares_merged_profiles_anew(spark):
+    """Against one-by-one resolution: only the merged {1, 2} matches 3."""
+    texts = {1: "a b c d", 2: "a b c e", 3: "a d e", 5: "a x y", 6: "x z"}
+    p = P.one_collection(spark.createDataFrame([(0, i, "a", t) for i, t in texts.items()], "side int, eid long, attr string, value string"))
+    label, made = C.iterate(B.token_blocks(p), p, C.jaccard_matcher(0.6))
+    got = {}
+    for r in label.collect():
+        got.setdefault(r["cluster_id"], set()).add(r["eid"])
+    clusters = [{i} for i in texts]
+    union = lambda c: {w for i in c for w in texts[i].split()}
+    while True:
+        hit = next(((x, y) for x, y in itertools.combinations(clusters, 2) if round(len(union(x) & union(y)) / len(union(x) | union(y)), 9) >= 0.6), None)
+        if not hit:
+            break
+        clusters = [c for c in clusters if c not in hit] + [hit[0] | hit[1]]
+    assert sorted(map(sorted, got.values())) == sorted(map(sorted, clusters)) and made >= len(texts) - 1
