@@ -2,8 +2,11 @@
 
 from __future__ import annotations
 
+import itertools
+from collections.abc import Iterator
 from decimal import Decimal
 
+import pandas as pd
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
@@ -21,12 +24,12 @@ def qgrams(token: Column, q: int) -> Column:
     return F.transform(F.sequence(F.lit(1), F.greatest(F.length(token) - q + 1, F.lit(1))), lambda i: F.substr(token, i, F.lit(q)))
 
 
-def qgram_combinations(token: Column, q: int, threshold: float, max_grams: int = 15) -> Column:
+def qgram_combinations(token: Column, q: int, threshold: float) -> Column:
     """Every order-keeping choice of at least floor(k * threshold) of a token's k q-grams, concatenated.
 
-    Tokens of more than max_grams q-grams use the first max_grams.
+    For tokens of many q-grams see long_combinations, which holds no array of all choices.
     """
-    grams = F.slice(qgrams(token, q), 1, max_grams)
+    grams = qgrams(token, q)
     least = F.greatest(F.floor(F.size(grams).cast("decimal(10,0)") * F.lit(Decimal(str(threshold)))).cast("int"), F.lit(1))
     start = F.array(F.struct(F.lit("").alias("text"), F.lit(0).alias("left_out")))
 
@@ -38,6 +41,21 @@ def qgram_combinations(token: Column, q: int, threshold: float, max_grams: int =
     return F.array_distinct(F.transform(F.aggregate(grams, start, grow), lambda a: a["text"]))
 
 
+def long_combinations(q: int, threshold: float, rows: int = 10_000):
+    """The same choices for a mapInPandas over (side, eid, token), made by what they leave out, a batch of keys at a time."""
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for pdf in batches:
+            for side, eid, token in zip(pdf["side"], pdf["eid"], pdf["token"], strict=True):
+                grams = [token[i : i + q] for i in range(max(len(token) - q + 1, 1))]
+                least = max(int(len(grams) * Decimal(str(threshold))), 1)
+                kept = itertools.chain.from_iterable(itertools.combinations(grams, n) for n in range(least, len(grams) + 1))
+                while part := list(itertools.islice(kept, rows)):
+                    yield pd.DataFrame({"side": side, "eid": eid, "key": ["".join(x) for x in part]})
+
+    return run
+
+
 def suffixes(token: Column, least: int) -> Column:
     """Suffixes of at least `least` characters; a shorter token stays whole."""
     return F.transform(F.sequence(F.lit(1), F.greatest(F.length(token) - least + 1, F.lit(1))), lambda i: F.substr(token, i))

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from blockloom.functions import keys as K
 from blockloom.operators.components import components
 from blockloom.operators.rank import global_rank
-from blockloom.scratch import cut
+from blockloom.scratch import cut, stage
 from blockloom.sources.profiles import Profiles
 
 
@@ -68,8 +68,15 @@ def qgram_blocks(profiles: Profiles, q: int = 6) -> Blocks:
     return key_blocks(key_table(profiles, lambda t: K.qgrams(t, q)), profiles.two_sided)
 
 
-def qgram_combination_blocks(profiles: Profiles, q: int = 6, threshold: float = 0.95, max_grams: int = 15) -> Blocks:
-    return key_blocks(key_table(profiles, lambda t: K.qgram_combinations(t, q, threshold, max_grams)), profiles.two_sided)
+def qgram_combination_blocks(profiles: Profiles, q: int = 6, threshold: float = 0.95, long_from: int = 16) -> Blocks:
+    """All combinations of every token; those of tokens of long_from or more q-grams are streamed instead of held in arrays."""
+    tokens = profiles.values.select("side", "eid", F.explode(K.tokens("value")).alias("token")).distinct()
+    grams = F.length("token") - q + 1
+    short = tokens.where(grams < long_from).select("side", "eid", F.explode(K.qgram_combinations(F.col("token"), q, threshold)).alias("key"))
+    types = {f.name: f.dataType.simpleString() for f in tokens.schema}
+    long = tokens.where(grams >= long_from).mapInPandas(K.long_combinations(q, threshold), f"side {types['side']}, eid {types['eid']}, key string")
+    # Staged: the keys are read twice, and those of long tokens are many.
+    return key_blocks(stage(short.unionByName(long).distinct(), "combinations"), profiles.two_sided)
 
 
 def suffix_blocks(profiles: Profiles, least: int = 6, size_max: int = 53) -> Blocks:

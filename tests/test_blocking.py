@@ -155,3 +155,21 @@ def test_iterate_compares_merged_profiles_anew(spark):
             break
         clusters = [c for c in clusters if c not in hit] + [hit[0] | hit[1]]
     assert sorted(map(sorted, got.values())) == sorted(map(sorted, clusters)) and made >= len(texts) - 1
+
+
+def test_combinations_of_long_tokens(spark):
+    """Tokens of 40 q-grams, alike but for their last letter or for all behind the first 20: keys of all q-grams, two left out at most."""
+    base = "".join(chr(97 + (i * i + 3 * i) % 23) + chr(98 + i % 19) for i in range(23))[:45]
+    texts = {1: base, 2: base[:-1] + "z", 3: base[:20] + "y" * 25, 4: "short", 5: "short " + base[:-1] + "w"}
+    p = P.one_collection(spark.createDataFrame([(0, i, "a", t) for i, t in texts.items()], "side int, eid long, attr string, value string"))
+    expected = {}
+    for i, t in texts.items():
+        for w in t.split():
+            grams = [w[k : k + 6] for k in range(max(len(w) - 5, 1))]
+            for n in range(max(len(grams) * 95 // 100, 1), len(grams) + 1):
+                for c in itertools.combinations(grams, n):
+                    expected.setdefault("".join(c), set()).add(i)
+    expected = {k: v for k, v in expected.items() if len(v) > 1}
+    for long_from in (16, 100):
+        assert grouped(B.qgram_combination_blocks(p, 6, 0.95, long_from)) == expected
+    assert set().union(*expected.values()) == {1, 2, 4, 5}
