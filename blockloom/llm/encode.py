@@ -15,7 +15,7 @@ import types
 
 import numpy as np
 
-from blockloom.llm.textbytes import prefix_sums, slices
+from blockloom.llm.textbytes import slice_prints
 
 MAX_CHUNKS = 600_000
 MAX_WORDS = 1_000_000
@@ -75,17 +75,16 @@ def byte_letters() -> list[str]:
 class Encoder:
     def __init__(self, path: str):
         import regex
-        from tokenizers import Tokenizer
 
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
-        self.library = Tokenizer.from_file(path)
+        self.path, self._library = path, None
         self.size = self.library.get_vocab_size()
         with open(path) as f:
             spec = json.load(f)
         self.chunks: dict[str, bytes] = {}
         self.tokens: dict[str, bytes] = {}
-        #: Fingerprints of words met in encode_flat, and the place of their ids in blob.
-        self.keys, self.blob = np.empty(0, np.uint64), np.empty(0, np.uint32)
+        #: Hashes of words met in encode_flat, a second hash to check them by, and the place of their ids in blob.
+        self.keys, self.checks, self.blob = np.empty(0, np.uint64), np.empty(0, np.uint64), np.empty(0, np.uint32)
         self.place = self.width = np.empty(0, np.int64)
         self.simple = regex.compile(r"[\x21-\x7e¡-§©«-®°-±¶·»¿-ÿ]+")
         self.specials = [t["content"] for t in spec["added_tokens"]]
@@ -99,6 +98,16 @@ class Encoder:
             self.fast = True
             self.fast = all(self.encode([t])[0] == self._slow(t) for t in trial)
 
+            self._library = None  # it is large; texts that need it are few
+
+    @property
+    def library(self):
+        if self._library is None:
+            from tokenizers import Tokenizer
+
+            self._library = Tokenizer.from_file(self.path)
+        return self._library
+
     def _load(self, model: dict) -> None:
         vocab, letters = model["vocab"], byte_letters()
         self.first = np.array([vocab[c] for c in letters], np.int64)
@@ -153,13 +162,17 @@ class Encoder:
         if not plain.any():
             ids = np.concatenate(parts) if n else np.empty(0, np.uint32)
             return ids, np.concatenate([[0], np.cumsum([len(x) for x in parts])]).astype(np.int64)
-        ids, cut = self._flat(buf, offsets)
+        got = self._flat(buf, offsets)
+        if got is None:  # two words of one hash: the library's way for all
+            parts = [np.frombuffer(self._slow(buf[a:b].tobytes().decode("utf-8", "replace")), "<u4") for a, b in zip(offsets, offsets[1:], strict=False)]
+            return np.concatenate(parts), np.concatenate([[0], np.cumsum([len(x) for x in parts])]).astype(np.int64)
+        ids, cut = got
         if not len(other):
             return ids, cut
         parts = [ids[cut[i] : cut[i + 1]] if p is None else p for i, p in enumerate(parts)]
         return np.concatenate(parts), np.concatenate([[0], np.cumsum([len(x) for x in parts])]).astype(np.int64)
 
-    def _flat(self, buf, offsets):
+    def _flat(self, buf, offsets) -> tuple[np.ndarray, np.ndarray] | None:
         low = _lower_latin(buf)
         kind = _kinds(low)
         first = np.zeros(len(low) + 1, bool)
@@ -172,10 +185,12 @@ class Encoder:
         last = np.append(kind[1:] != kind[:-1], True) | np.append((kind[1:] == _DIGIT), True)
         last[offsets[1:][offsets[1:] > 0] - 1] = True
         end = np.flatnonzero(last & (kind != _SPACE)) + 1
-        prints = slices(prefix_sums(low), start, end)
+        prints, checks = slice_prints(low, start, end), slice_prints(low, start, end, 1)
         seen, where, back = np.unique(prints, return_index=True, return_inverse=True)
         at = np.minimum(np.searchsorted(self.keys, seen), len(self.keys) - 1)
         new = np.flatnonzero(self.keys[at] != seen) if len(self.keys) else np.arange(len(seen))
+        if (checks != checks[where][back]).any() or len(self.keys) and ((self.keys[at] == seen) & (self.checks[at] != checks[where])).any():
+            return None
         if len(new):
             raw = low.tobytes()
             got = self._merge([raw[start[i] : end[i]] for i in where[new]])
@@ -183,7 +198,7 @@ class Encoder:
             if len(self.keys) > MAX_WORDS:  # start anew with what this batch needs
                 old = np.setdiff1d(np.arange(len(seen)), new)
                 blob = [self.blob[self.place[j] : self.place[j] + self.width[j]] for j in at[old]]
-                self.keys, self.width = seen[old], self.width[at[old]]
+                self.keys, self.checks, self.width = seen[old], checks[where][old], self.width[at[old]]
                 self.place = np.cumsum(self.width) - self.width
                 self.blob = np.concatenate(blob) if blob else np.empty(0, np.uint32)
             width = np.array([len(x) for x in got], np.int64) // 4
@@ -192,6 +207,7 @@ class Encoder:
             self.place = np.concatenate([self.place, len(self.blob) + np.cumsum(width) - width])[order]
             self.width = np.concatenate([self.width, width])[order]
             self.blob = np.concatenate([self.blob, np.frombuffer(b"".join(got), "<u4")])
+            self.checks = np.concatenate([self.checks, checks[where[new]]])[order]
             self.keys = keys[order]
             at = np.searchsorted(self.keys, seen)
         width, place = self.width[at][back], self.place[at][back]

@@ -47,10 +47,8 @@ class Tables:
             low = slot.min(axis=0)
             span = slot.max(axis=0) - low + 1
             slot -= low
-            code = np.zeros(len(slot), np.int64)
-            for i in range(hashes):
-                code = code * span[i] + slot[:, i]
-            _, first, back = np.unique(code, return_index=True, return_inverse=True)
+            rows = np.ascontiguousarray(slot.astype(np.int32))
+            _, first, back = np.unique(rows.view(f"V{4 * hashes}").ravel(), return_index=True, return_inverse=True)
             order = np.argsort(back, kind="stable")
             size = np.bincount(back)
             self.cells.append((slot[first], low, span, size, order, np.concatenate([[0], np.cumsum(size)])))

@@ -32,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from blockloom.llm.textbytes import flat, lower, pieces, prefix_sums, slices, words
+from blockloom.llm.textbytes import flat, lower, pieces, slice_prints, words
 from blockloom.scratch import stage
 
 ORDER = 5
@@ -269,7 +269,7 @@ def _gather(order: int, word_blocks: int, gram_blocks: int):
                 b, o = buf[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo]
                 stream, live, _, (s, e, _) = coded(b, o, order)
                 held["g"].append(np.unique(codes(stream, order)[live], return_counts=True))
-                held["w"].append(np.unique(slices(prefix_sums(lower(b)), s, e), return_counts=True))
+                held["w"].append(np.unique(slice_prints(lower(b), s, e), return_counts=True))
                 docs += hi - lo
                 size += len(b)
                 if size > PART_BYTES:
@@ -374,7 +374,7 @@ def score_corpus(docs: DataFrame, held_out: Column, id_col: str = "doc_id", text
                 known = found >= 0
                 lm = np.bincount(of_code[known], weights=costs[found[known]], minlength=m)
                 code, of_code = code[~known], of_code[~known]
-                w = slices(prefix_sums(lower(b)), s, e)
+                w = slice_prints(lower(b), s, e)
                 w, of = np.append(w, np.full(m, END_WORD)), np.append(of, np.arange(m))
                 found = table.find(w)
                 known = found >= 0

@@ -23,25 +23,24 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from blockloom.llm.textbytes import BASE, POWERS, SYMBOL, flat, pieces, prefix_sums, slices, words
+from blockloom.llm.textbytes import eights, flat, give_back, pieces, slice_prints, words
 
 BUCKET_BITS = 18
 NGRAMS = (3, 4)
 MAX_ROWS = 6000
-_SPREAD = np.uint64(BASE * 0xD6E8FEB86659FD93 % (1 << 64) | 1)
+_SPREAD = np.uint64(0xD6E8FEB86659FD93)
 
 
 def features(buf: np.ndarray, offsets: np.ndarray, bits: int = BUCKET_BITS, ngrams=NGRAMS):
     """Yields (bucket of each feature, first, last): row r has the features first[r]:last[r]."""
-    sums = prefix_sums(buf)
     shift = np.uint64(64 - bits)
     s, e, row = words(buf, offsets)
     at = np.searchsorted(row, np.arange(len(offsets)))
-    yield (slices(sums, s, e) >> shift).astype(np.int64), at[:-1], at[1:]
-    _, down = POWERS.get(len(sums))
+    yield (slice_prints(buf, s, e) >> shift).astype(np.int64), at[:-1], at[1:]
+    here = eights(buf)
     for n in ngrams:
         m = max(0, len(buf) - n + 1)
-        grams = ((sums[n : n + m] - sums[:m]) * down[:m] + np.uint64(n)) * _SPREAD
+        grams = ((here[:m] & np.uint64((1 << 8 * n) - 1)) + np.uint64(n << 56)) * _SPREAD
         yield (grams >> shift).astype(np.int64), np.minimum(offsets[:-1], m), np.minimum(np.maximum(offsets[:-1], offsets[1:] - n + 1), m)
 
 

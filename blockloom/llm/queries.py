@@ -70,7 +70,7 @@ def op9_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op10_repeat_cut(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return repeat_cut.cut_repeats(table(spark, sf_dir, "documents")).drop("removed")
+    return repeat_cut.cut_repeats(table(spark, sf_dir, "documents")).drop("removed").withColumn("cut", F.col("n_removed") > 0)
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {

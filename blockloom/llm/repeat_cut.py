@@ -33,7 +33,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from blockloom.llm.textbytes import flat, pieces, prefix_sums, runs, slices
+from blockloom.llm.textbytes import CHUNK_BYTES, eights, flat, give_back, pieces, window_prints
 from blockloom.scratch import stage
 
 LENGTH, GRAM, STEP = 400, 64, 100
@@ -47,7 +47,7 @@ def anchored(buf: np.ndarray, offsets: np.ndarray, length: int, gram: int):
     empty = (np.empty(0, np.int64),) * 3 + (np.empty(0, np.uint64),)
     if len(buf) < length:
         return empty
-    h = runs(prefix_sums(buf), gram)  # one per byte but the last gram - 1
+    h = window_prints(buf, gram)  # one per byte but the last gram - 1
     n = len(h)
     bits = max(23, int(n).bit_length())
     mask = np.uint64((1 << bits) - 1)
@@ -72,19 +72,29 @@ def anchored(buf: np.ndarray, offsets: np.ndarray, length: int, gram: int):
     return row[at[first]], at[first], np.diff(np.append(first, len(at))), h[p[first]]
 
 
-def _chunks(batches):
+def _chunks(batches, length: int):
+    """(ids, keys, bytes, offsets, place of each row's first byte in its text, hash lists of the rows) of pieces of text.
+
+    A row longer than a piece is cut into pieces that overlap by length - 1 bytes: each window is in one of them.
+    """
     for batch in batches:
         ids, keys = (batch.column(c).to_numpy(zero_copy_only=False).astype(np.int64) for c in ("id", "key"))
+        hashes = batch.column("hashes") if "hashes" in batch.schema.names else None
         buf, offsets = flat(batch.column("text"))
         for lo, hi in pieces(offsets):
-            yield ids[lo:hi], keys[lo:hi], buf[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], (batch, lo)
+            a, b = offsets[lo], offsets[hi]
+            lists = hashes.slice(lo, hi - lo).to_pylist() if hashes is not None else None
+            for at in range(a, max(a + 1, b - length + 1), CHUNK_BYTES) if hi - lo == 1 else (a,):
+                end = min(b, at + CHUNK_BYTES + length - 1) if hi - lo == 1 else b
+                yield ids[lo:hi], keys[lo:hi], buf[at:end], np.clip(offsets[lo : hi + 1] - at, 0, end - at), at - a, lists
+    give_back()
 
 
 def _anchors(blocks: int, length: int, gram: int):
     """Rows (block, hashes, ids, keys, many) to compare, and (block -1, hashes, id, key) of what recurs within a piece of text."""
 
     def run(batches):
-        for ids, keys, buf, offsets, _ in _chunks(batches):
+        for ids, keys, buf, offsets, _, _ in _chunks(batches, length):
             row, _, _, h = anchored(buf, offsets, length, gram)
             if not len(h):
                 continue
@@ -134,8 +144,7 @@ def _spans(blocks: int, length: int, gram: int):
     """Rows (block, ...) of spans around shared anchors, equal spans of a piece of text once, with all their places."""
 
     def run(batches):
-        for ids, keys, buf, offsets, (batch, lo) in _chunks(batches):
-            shared = batch.column("hashes").slice(lo, len(ids)).to_pylist()
+        for ids, keys, buf, offsets, base, shared in _chunks(batches, length):
             row, first, windows, h = anchored(buf, offsets, length, gram)
             if not len(h):
                 continue
@@ -148,22 +157,20 @@ def _spans(blocks: int, length: int, gram: int):
             row, first, windows, h = row[known], first[known], windows[known], h[known]
             if not len(h):
                 continue
-            sums = prefix_sums(buf)
-            prints = slices(sums, first, first + windows + length - 1) ^ h
-            _, one, back = np.unique(prints, return_index=True, return_inverse=True)
+            raw = buf.tobytes()
+            texts = [raw[a : a + n + length - 1] for a, n in zip(first.tolist(), windows.tolist(), strict=True)]
             block = (h % np.uint64(blocks)).astype(np.int32)
-            order = np.lexsort((back, block))
+            order = np.argsort(block, kind="stable")
             cuts = np.searchsorted(block[order], np.arange(blocks + 1))
-            raw, out = buf.tobytes(), []
+            out = []
             for b in range(blocks):
                 m = order[cuts[b] : cuts[b + 1]]
                 if len(m):
-                    used, span = np.unique(back[m], return_inverse=True)
-                    t = one[used]
-                    text = b"".join([raw[first[i] : first[i] + windows[i] + length - 1] for i in t])
-                    out.append((b, prints[t].tobytes(), windows[t].tobytes(), text, span.astype(np.int32).tobytes(), ids[row[m]].tobytes(), keys[row[m]].tobytes(), (first[m] - offsets[row[m]]).tobytes()))
+                    distinct: dict[bytes, int] = {}
+                    span = np.array([distinct.setdefault(texts[i], len(distinct)) for i in m], np.int32)
+                    out.append((b, np.array([len(x) for x in distinct], np.int64).tobytes(), b"".join(distinct), span.tobytes(), ids[row[m]].tobytes(), keys[row[m]].tobytes(), (first[m] - offsets[row[m]] + base).tobytes()))
             cols = list(zip(*out, strict=True))
-            yield pa.RecordBatch.from_arrays([pa.array(cols[0], pa.int32()), *[pa.array(c, pa.binary()) for c in cols[1:]]], ["block", "prints", "windows", "text", "span", "ids", "keys", "first"])
+            yield pa.RecordBatch.from_arrays([pa.array(cols[0], pa.int32()), *[pa.array(c, pa.binary()) for c in cols[1:]]], ["block", "sizes", "text", "span", "ids", "keys", "first"])
 
     return run
 
@@ -180,8 +187,8 @@ def refine(text: np.ndarray, starts: np.ndarray, ends: np.ndarray, length: int,
     depth = step
     at = np.flatnonzero(room >= depth)
     bucket = np.full(n, -1, np.int64)
-    names = runs(prefix_sums(text), step)[at]
-    at, ids = _shared(at, names)
+    at, ids = _shared(at, window_prints(text, step)[at])
+    at, ids = _verified(text, at, ids, step)
     bucket[at] = ids
     while depth < length:
         shift = min(depth, length - depth)
@@ -195,6 +202,17 @@ def refine(text: np.ndarray, starts: np.ndarray, ends: np.ndarray, length: int,
     return at
 
 
+def _verified(text: np.ndarray, at: np.ndarray, ids: np.ndarray, step: int):
+    """The same buckets, after their strings of `step` bytes were compared byte by byte with a neighbour in the bucket."""
+    order = np.argsort(ids, kind="stable")
+    p, same = at[order], ids[order][1:] == ids[order][:-1]
+    here, a, b = eights(text), p[1:][same], p[:-1][same]
+    if all((here[a + k] == here[b + k]).all() for k in (*range(0, step - 8, 8), step - 8)):
+        return at, ids
+    raw, names = text.tobytes(), {}  # two strings of one hash: told apart by their bytes
+    return _shared(at, np.array([names.setdefault(raw[i : i + step], len(names)) for i in at.tolist()], np.uint64))
+
+
 def _shared(at: np.ndarray, names: np.ndarray):
     """The positions whose name others have too, and their buckets."""
     order = np.argsort(names)
@@ -215,26 +233,27 @@ def _judge(length: int, step: int):
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         cat = lambda c, t: np.concatenate([np.frombuffer(x, t) for x in pdf[c]])
-        prints, windows = cat("prints", np.uint64), cat("windows", np.int64)
-        base = np.cumsum([0, *[len(x) // 8 for x in pdf["prints"]]])
-        span = np.concatenate([np.frombuffer(x, np.int32) + b for x, b in zip(pdf["span"], base, strict=False)])
         ids, keys, first = cat("ids", np.int64), cat("keys", np.int64), cat("first", np.int64)
-        buf = np.frombuffer(b"".join(pdf["text"]), np.uint8)
-        ends = np.cumsum(windows + length - 1)
-        starts = ends - (windows + length - 1)
-        _, one, back = np.unique(prints, return_index=True, return_inverse=True)
-        where = back[span]
+        # Distinct spans only, told apart by their bytes; a span met twice is covered as a whole.
+        distinct: dict[bytes, int] = {}
+        where = []
+        for sizes, raw, span in zip(pdf["sizes"], pdf["text"], pdf["span"], strict=True):
+            e = np.cumsum(np.frombuffer(sizes, np.int64)).tolist()
+            mine = np.array([distinct.setdefault(raw[a:b], len(distinct)) for a, b in zip([0, *e], e, strict=False)], np.int64)
+            where.append(mine[np.frombuffer(span, np.int32)])
+        where = np.concatenate(where)
+        one = list(distinct)
         times = np.bincount(where, minlength=len(one))
-        # Distinct spans only; a span met twice is covered as a whole.
-        text = np.concatenate([buf[starts[i] : ends[i]] for i in one])
-        size = windows[one] + length - 1
+        text = np.frombuffer(b"".join(one), np.uint8)
+        size = np.array([len(x) for x in one], np.int64)
+        del distinct, one
         e = np.cumsum(size)
         s = e - size
         hit = refine(text, s, e, length, step)
         owner = np.searchsorted(e, hit, "right")
-        cuts = np.searchsorted(owner, np.arange(len(one) + 1))
+        cuts = np.searchsorted(owner, np.arange(len(size) + 1))
         covered = []
-        for i in range(len(one)):
+        for i in range(len(size)):
             if times[i] > 1:
                 covered.append(np.array([[0, size[i]]], np.int64))
             else:
@@ -248,6 +267,7 @@ def _judge(length: int, step: int):
                 out_id.append(int(ids[part[0]]))
                 out_key.append(int(keys[part[0]]))
                 out_runs.append(np.concatenate([covered[where[i]] + first[i] for i in part]).tobytes())
+        give_back()
         return pd.DataFrame({"id": np.array(out_id, np.int64), "key": np.array(out_key, np.int64), "runs": pd.Series(out_runs, dtype=object)})
 
     return run
@@ -299,7 +319,7 @@ def cut_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     n = shared.agg(F.sum(F.aggregate(F.transform("hashes", lambda x: F.length(x)), F.lit(0), lambda a, x: a + x))).first()[0] or 0
     span_blocks = max(4, int(n // 8 * (length + (length - gram) // 2) // BLOCK_BYTES) + 1)
     held = stage(slim.join(shared, ["id", "key"]).select("id", "key", "text", "hashes"), "texts_with_shared_anchors")
-    spans = held.mapInArrow(_spans(span_blocks, length, gram), "block int, prints binary, windows binary, text binary, span binary, ids binary, keys binary, first binary")
+    spans = held.mapInArrow(_spans(span_blocks, length, gram), "block int, sizes binary, text binary, span binary, ids binary, keys binary, first binary")
     judged = spans.groupBy("block").applyInPandas(_judge(length, step), "id long, key long, runs binary")
     covered = judged.groupBy("id", "key").agg(F.collect_list("runs").alias("runs"))
     cut = held.select("id", "key", "text").join(covered, ["id", "key"]).mapInArrow(_cut, "id long, key long, n_removed long, n_spans long, kept_sha256 string, removed binary").dropDuplicates(["id", "key"])

@@ -6,8 +6,12 @@ word splitting and hashing are passes over that buffer, not over Python strings.
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
+
 import numpy as np
 import pyarrow as pa
+import xxhash
 
 CHUNK_BYTES = 1 << 20
 #: The separators of words, space and \t..\r.
@@ -16,32 +20,10 @@ SEPARATORS = (0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D)
 _U = np.uint64
 
 
-def _tables():
-    rng = np.random.Generator(np.random.PCG64(20240607))
-    symbol = rng.integers(1, 2**63, 256, dtype=np.uint64) * _U(2) + _U(1)
-    mixers = rng.integers(1, 2**63, 64, dtype=np.uint64) * _U(2) + _U(1)
-    return symbol, mixers
-
-
-SYMBOL, MIXERS = _tables()
-BASE = 0x9E3779B97F4A7C15 | 1
-INVERSE = pow(BASE, -1, 1 << 64)
-
-
-class _Powers:
-    def __init__(self):
-        self.up = self.down = np.ones(1, np.uint64)
-
-    def get(self, n: int):
-        if len(self.up) < n:
-            size = max(n, 1 << 16)
-            up, down = np.full(size, BASE, np.uint64), np.full(size, INVERSE, np.uint64)
-            up[0] = down[0] = 1
-            self.up, self.down = np.cumprod(up), np.cumprod(down)
-        return self.up[:n], self.down[:n]
-
-
-POWERS = _Powers()
+MIXERS = np.random.Generator(np.random.PCG64(20240607)).integers(1, 2**63, 64, dtype=np.uint64) * _U(2) + _U(1)
+#: Masks of the first k bytes of a little-endian number.
+_FIRST = np.array([(1 << (8 * k)) - 1 for k in range(9)], np.uint64)
+LONG_SLICE = 64
 
 
 def flat(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
@@ -95,34 +77,56 @@ def words(buf: np.ndarray, offsets: np.ndarray):
 def mixed(x: np.ndarray) -> np.ndarray:
     """A bijective 64-bit finaliser."""
     x = x ^ (x >> _U(33))
-    x = x * _U(0xFF51AFD7ED558CCD)
+    x *= _U(0xFF51AFD7ED558CCD)
     x ^= x >> _U(33)
     x *= _U(0xC4CEB9FE1A85EC53)
     x ^= x >> _U(33)
     return x
 
 
-def prefix_sums(buf: np.ndarray) -> np.ndarray:
-    """Sums of symbol * base**position before each position; fingerprints of all slices come from it."""
-    up, _ = POWERS.get(len(buf) + 1)
-    out = np.zeros(len(buf) + 1, np.uint64)
-    np.cumsum(SYMBOL[buf] * up[: len(buf)], out=out[1:])
-    return out
-
+def eights(buf: np.ndarray) -> np.ndarray:
+    """The eight bytes from each place on as one number; zeros stand behind the end."""
+    padded = np.zeros(len(buf) + 8, np.uint8)
+    padded[: len(buf)] = buf
+    return np.ndarray((len(buf) + 1,), "<u8", padded, strides=(1,))
 
-def slices(sums: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
-    """Fingerprints of buf[start:end], independent of where they stand."""
-    _, down = POWERS.get(len(sums))
-    return mixed((sums[end] - sums[start]) * down[start] + (end - start).astype(np.uint64) * MIXERS[63])
 
+def slice_prints(buf: np.ndarray, start: np.ndarray, end: np.ndarray, seed: int = 0) -> np.ndarray:
+    """64-bit hashes of buf[start:end], of the bytes alone.
 
-def runs(sums: np.ndarray, width: int) -> np.ndarray:
-    """Fingerprints of buf[i:i+width] for every i."""
-    n = len(sums) - width
-    if n <= 0:
+    Eight bytes at a time are mixed into a state by a function that is not linear in them; slices of at
+    most seven bytes never share a hash. Slices over LONG_SLICE bytes go through xxHash.
+    """
+    size = end - start
+    here = eights(buf)
+    first = here[start] & _FIRST[np.minimum(size, 8)]
+    state = mixed(np.where(size < 8, first | size.astype(np.uint64) << _U(56), first * MIXERS[seed] + size.astype(np.uint64)) ^ MIXERS[seed + 2])
+    at = np.flatnonzero((size > 8) & (size <= LONG_SLICE))
+    k = 8
+    while len(at):
+        block = here[start[at] + k] & _FIRST[np.minimum(size[at] - k, 8)]
+        state[at] = mixed(state[at] * MIXERS[seed + 4] + block)
+        k += 8
+        at = at[size[at] > k]
+    for i in np.flatnonzero(size > LONG_SLICE):
+        state[i] = xxhash.xxh3_64_intdigest(buf[start[i] : end[i]].tobytes(), seed + 1)
+    return state
+
+
+def window_prints(buf: np.ndarray, width: int) -> np.ndarray:
+    """64-bit hashes of buf[i:i+width] for every i; width is 8 at least. Doubles the hashed length from 8 bytes on, mixing each time."""
+    if len(buf) < width:
         return np.empty(0, np.uint64)
-    _, down = POWERS.get(len(sums))
-    return mixed((sums[width:] - sums[:n]) * down[:n])
+    h = eights(buf)[: len(buf) - 7] * MIXERS[6]
+    h ^= h >> _U(32)
+    span = 8
+    while span < width:
+        step = min(span, width - span)
+        both = h[: len(h) - step] * MIXERS[7]
+        both += h[step:]
+        both ^= both >> _U(29)
+        h, span = both, span + step
+    return mixed(h)
 
 
 def shingles(buf: np.ndarray, offsets: np.ndarray, width: int = 5) -> list[np.ndarray]:
@@ -135,7 +139,7 @@ def shingles(buf: np.ndarray, offsets: np.ndarray, width: int = 5) -> list[np.nd
     s, e, row = words(low, offsets)
     if not len(s):
         return [np.empty(0, np.uint64)] * n
-    h = slices(prefix_sums(low), s, e)
+    h = slice_prints(low, s, e)
     first = np.searchsorted(row, np.arange(n + 1))
     m = max(0, len(h) - width + 1)
     grams = np.zeros(m, np.uint64)
@@ -153,3 +157,10 @@ def shingles(buf: np.ndarray, offsets: np.ndarray, width: int = 5) -> list[np.nd
         else:
             out.append(np.empty(0, np.uint64))
     return out
+
+
+def give_back() -> None:
+    """Return freed memory to the system: workers outlive their tasks, and what one stage left would count in the next."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # other C libraries have no such call
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
