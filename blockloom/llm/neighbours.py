@@ -5,8 +5,9 @@ product is the least Euclidean distance. `tables` hash tables cut `hashes`
 Gaussian projections into cells of `width`. A query visits the cells of each
 table in the order of estimated success, which is the squared distance from
 its projections to the cell: its own cell, then perturbed ones, as long as the
-table has given fewer than `share` of the shard's vectors. The candidates of
-all tables are merged and reranked by the exact inner product.
+table has given fewer than `share` of the shard's vectors, and k + 1 at least.
+The candidates of all tables are merged and reranked by the exact inner product.
+Many projections a table make cells small and the order of visits sharp.
 
 Rows are dealt to shards by a hash of the id, queries to blocks; each pair of
 shard and block is one task of bounded size, whatever values recur. Tables of
@@ -17,7 +18,9 @@ Defined results
     Vectors that are null, zero, hold null or non-finite components, or are
     not of the most frequent length take no part; nor do rows with null ids.
     Rows with a query's own id are no candidates of it. Fully equal rows count
-    once. Ties go to the smaller id. Fewer candidates than k: all of them.
+    once. Unlike vectors of one id are candidates each; as queries they have one
+    answer, the best k of both. Ties go to the smaller id. Fewer candidates than
+    k: all of them. An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -27,8 +30,8 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-TABLES, HASHES, WIDTH, SHARE = 6, 6, 2.2, 0.14
-SHARD_ROWS, BLOCK_QUERIES, QUERY_SLAB = 1 << 14, 1 << 13, 512
+TABLES, HASHES, WIDTH, SHARE = 3, 48, 1.5, 0.2
+SHARD_ROWS, BLOCK_QUERIES, QUERY_SLAB = 1 << 14, 1 << 13, 128
 
 
 class Tables:
@@ -43,38 +46,34 @@ class Tables:
         wide = np.concatenate([self.x, extra[:, None]], axis=1)
         self.cells = []
         for a, b in zip(self.directions, self.shifts, strict=True):
-            slot = np.floor((wide @ a + b) / width).astype(np.int64)
+            slot = np.floor((wide @ a + b) / width).astype(np.int32)
             low = slot.min(axis=0)
             span = slot.max(axis=0) - low + 1
-            slot -= low
-            rows = np.ascontiguousarray(slot.astype(np.int32))
-            _, first, back = np.unique(rows.view(f"V{4 * hashes}").ravel(), return_index=True, return_inverse=True)
-            order = np.argsort(back, kind="stable")
+            slot = np.ascontiguousarray(slot - low)
+            _, first, back = np.unique(slot.view(f"V{4 * hashes}").ravel(), return_index=True, return_inverse=True)
             size = np.bincount(back)
-            self.cells.append((slot[first], low, span, size, order, np.concatenate([[0], np.cumsum(size)])))
+            slots, base = slot[first], np.concatenate([[0], np.cumsum(span)])
+            hot = np.zeros((len(slots), int(base[-1])), np.float32)
+            hot[np.arange(len(slots))[:, None], base[:-1] + slots] = 1
+            self.cells.append((hot, low, span, size, np.argsort(back, kind="stable")))
 
-    def scores(self, q: np.ndarray, share: float = SHARE) -> np.ndarray:
-        """Inner products (scaled) of queries with their candidates; -inf elsewhere."""
+    def candidates(self, q: np.ndarray, share: float = SHARE, least: int = 21) -> np.ndarray:
+        """Which vectors each query meets: in the visited cells of any table."""
         n = len(self.x)
-        out = np.full((len(q), n), -np.inf, np.float32)
+        out = np.zeros((len(q), n), bool)
         wide = np.concatenate([q, np.zeros((len(q), 1), np.float32)], axis=1)
-        for (slots, low, span, size, order, starts), a, b in zip(self.cells, self.directions, self.shifts, strict=True):
+        for (hot, low, span, size, order), a, b in zip(self.cells, self.directions, self.shifts, strict=True):
             p = wide @ a + b
-            gap, hot, base = [], np.zeros((len(slots), int(span.sum())), np.float32), 0
+            gap = []
             for i in range(self.k):
                 edge = (low[i] + np.arange(span[i])) * self.width
-                d = np.maximum(0, np.maximum(edge - p[:, i, None], p[:, i, None] - edge - self.width))
-                gap.append(d**2)
-                hot[np.arange(len(slots)), base + slots[:, i]] = 1
-                base += int(span[i])
-            success = np.concatenate(gap, axis=1).astype(np.float32) @ hot.T
-            rank = np.argsort(success, axis=1)
+                gap.append(np.maximum(0, np.maximum(edge - p[:, i, None], p[:, i, None] - edge - self.width)) ** 2)
+            # Of each occupied cell the squared distance: the order of visits.
+            rank = np.argsort(np.concatenate(gap, axis=1).astype(np.float32) @ hot.T, axis=1)
             before = np.cumsum(size[rank], axis=1) - size[rank]
-            visit = np.zeros(success.shape, bool)
-            np.put_along_axis(visit, rank, before < share * n, axis=1)
-            for c in np.flatnonzero(visit.any(axis=0)):
-                who, rows = np.flatnonzero(visit[:, c]), order[starts[c] : starts[c + 1]]
-                out[who[:, None], rows] = q[who] @ self.x[rows].T
+            visit = np.zeros(rank.shape, bool)
+            np.put_along_axis(visit, rank, before < max(share * n, least), axis=1)
+            out[:, order] |= np.repeat(visit, size, axis=1)
         return out
 
 
@@ -85,14 +84,14 @@ def search_shard(ids: np.ndarray, x: np.ndarray, query_ids: np.ndarray, queries:
     for lo in range(0, len(queries), QUERY_SLAB):
         slab = queries[lo : lo + QUERY_SLAB]
         unit = (slab / np.sqrt((slab**2).sum(1))[:, None]).astype(np.float32)
-        s = tables.scores(unit, share)
-        at = max(0, s.shape[1] - k - 1)  # one more, as the query itself may be among them
-        floor = np.partition(s, at, axis=1)[:, at] - 1e-5
-        floor = np.where(np.isfinite(floor), floor, np.finfo(np.float32).min)
+        met = tables.candidates(unit, share, k + 1)  # one more, as the query itself may be among them
+        met &= ids[None, :] != query_ids[lo : lo + QUERY_SLAB, None]
         for j in range(len(slab)):
-            cand = np.flatnonzero(s[j] >= floor[j])
-            cand = cand[ids[cand] != query_ids[lo + j]]
+            cand = np.flatnonzero(met[j])
             exact = (x[cand] * slab[j]).sum(axis=1)
+            if len(cand) > k:
+                near = np.flatnonzero(exact >= np.partition(exact, len(cand) - k)[len(cand) - k])
+                cand, exact = cand[near], exact[near]
             best = np.lexsort((ids[cand], -exact))[:k]
             found.append((ids[cand[best]], exact[best]))
     return found

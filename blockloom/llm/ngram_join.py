@@ -11,8 +11,9 @@
    the overlap their sizes ask for are discarded. Shingles with many documents
    make no pairs: they only tie their documents together.
 3. Candidates form components. In each, the product of whole rows gives exact
-   overlaps; large components are cut into tiles of at most TILE documents by
-   size band, and only tiles of neighbouring bands meet. A tile task returns a
+   overlaps; large components are cut into tiles bounded in documents and
+   shingles, and only tiles of neighbouring size bands meet. Documents that
+   link with one pivot don't meet each other again. A tile task returns a
    spanning forest of its links: as many rows as documents, not as pairs.
 4. The components of these links are the result.
 
@@ -28,10 +29,10 @@ from __future__ import annotations
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from blockloom.llm.textbytes import flat, mixed, pieces, shingles
+from blockloom.llm.textbytes import flat, give_back, mixed, pieces, shingles
 from blockloom.operators.components import components
 from blockloom.scratch import stage
 
@@ -40,7 +41,10 @@ COMMON_LOCAL = 4
 COMMON_MAX = 500_000
 WINDOW_BYTES = 32 << 20
 LONG_LIST = 512
-TILE = 4096
+TILE = 2048
+TILE_GRAMS = 2_000_000
+PIVOTS = 4
+SALTS = 32
 BLOCK_ENTRIES = 4_000_000
 
 
@@ -54,13 +58,13 @@ def set_print(s: np.ndarray) -> tuple[int, int]:
     return int(a.view(np.int64)), int(b.view(np.int64))
 
 
-def _sets(batches, width):
-    """Yields (ids, sets) for pieces of Arrow batches with columns id, text."""
+def _sets(batches, width, carry: str | None = None):
+    """Yields (ids, sets, bytes of text or the column `carry`) for pieces of Arrow batches with columns id, text."""
     for batch in batches:
         ids = batch.column("id").to_numpy(zero_copy_only=False)
         buf, offsets = flat(batch.column("text"))
         for lo, hi in pieces(offsets):
-            yield ids[lo:hi], shingles(buf[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], width), int(offsets[hi] - offsets[lo])
+            yield ids[lo:hi], shingles(buf[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], width), batch.column(carry).slice(lo, hi - lo) if carry else int(offsets[hi] - offsets[lo])
 
 
 def _slim(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
@@ -210,6 +214,7 @@ def _block_product(percent: int):
         a = np.concatenate([keys // max(n, 1), ties[0]])
         b = np.concatenate([keys % max(n, 1), ties[1]])
         c = np.concatenate([counts, np.zeros(len(ties[0]), np.int64)])
+        give_back()
         return pd.DataFrame({"a": ids[a], "b": ids[b], "na": sizes[a], "nb": sizes[b], "shared": c})
 
     return run
@@ -289,6 +294,12 @@ def overlaps(left: list[np.ndarray], right: list[np.ndarray] | None) -> np.ndarr
     return out
 
 
+def _least(linked: np.ndarray, label: np.ndarray, none: int) -> np.ndarray:
+    """Of each row the least label among its links."""
+    label = label.astype(np.int32)
+    return np.concatenate([np.where(linked[k : k + 256], label[None, :], none).min(axis=1) for k in range(0, len(linked), 256)])
+
+
 def forest(left_ids, left, right_ids, right, percent: int):
     """(a, b) edges that connect what the links between left and right (or within left) connect."""
     n = len(left)
@@ -297,13 +308,15 @@ def forest(left_ids, left, right_ids, right, percent: int):
     if n == 0 or len(rn) == 0:
         return []
     c = overlaps(left, right)
-    linked = 100 * c >= percent * (ln[:, None] + rn[None, :] - c)
-    linked &= c > 0
+    linked = c > 0
+    for k in range(0, n, 256):  # a few rows at a time: the bounds are doubles
+        linked[k : k + 256] &= 100 * c[k : k + 256] >= percent * (ln[k : k + 256, None] + rn[None, :] - c[k : k + 256])
+    del c
     if right is None:
         np.fill_diagonal(linked, False)
         label = np.arange(n)
         while True:
-            near = np.where(linked, label[None, :], n).min(axis=1)
+            near = _least(linked, label, n)
             new = np.minimum(label, near)
             new = np.minimum(new, new[new])
             if (new == label).all():
@@ -312,8 +325,8 @@ def forest(left_ids, left, right_ids, right, percent: int):
         return [(int(left_ids[i]), int(left_ids[label[i]])) for i in range(n) if label[i] != i]
     la, lb = np.arange(n), np.full(len(rn), n)
     while True:
-        nb = np.minimum(lb, np.where(linked, la[:, None], n).min(axis=0))
-        na = np.minimum(la, np.where(linked, nb[None, :], n).min(axis=1))
+        nb = np.minimum(lb, _least(linked.T, la, n))
+        na = np.minimum(la, _least(linked, nb, n))
         na = np.minimum(na, na[na])
         if (na == la).all() and (nb == lb).all():
             break
@@ -321,22 +334,64 @@ def forest(left_ids, left, right_ids, right, percent: int):
     return [(int(left_ids[i]), int(left_ids[la[i]])) for i in range(n) if la[i] != i] + [(int(right_ids[j]), int(left_ids[lb[j]])) for j in range(len(rn)) if lb[j] < n]
 
 
-def _tile(width: int, percent: int):
+def _grouped_sets(pdf: pd.DataFrame):
+    """(place in pdf, ids, sets) of each component of a task."""
+    sets = [np.frombuffer(x, np.uint64) for x in pdf["grams"]]
+    ids = pdf["id"].to_numpy()
+    for at in pdf.groupby("comp", sort=False).indices.values():
+        yield at, ids[at], [sets[i] for i in at]
+
+
+def _pairs_frame(found, columns=("a", "b")) -> pd.DataFrame:
+    give_back()
+    return pd.DataFrame(np.array(found, np.int64).reshape(-1, len(columns)), columns=list(columns))
+
+
+def _tile(percent: int):
+    """Links of one tile: within side 0, or between sides 1 and 2."""
+
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        found, side = [], pdf["side"].to_numpy()
+        for at, ids, sets in _grouped_sets(pdf):
+            a, b = np.flatnonzero(side[at] != 2), np.flatnonzero(side[at] == 2)
+            pick = lambda m, sets=sets: [sets[i] for i in m]
+            found += forest(ids, sets, None, None, percent) if (side[at] == 0).all() else forest(ids[a], pick(a), ids[b], pick(b), percent)
+        return _pairs_frame(found)
+
+    return run
+
+
+def _near_pivots(percent: int):
+    """(id, pivot) of one chunk: the first pivot that each document links with; sides: 1 documents, 2 pivots."""
+
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        found, side = [], pdf["side"].to_numpy()
+        for at, ids, sets in _grouped_sets(pdf):
+            docs, pivots = np.flatnonzero(side[at] == 1), np.flatnonzero(side[at] == 2)
+            if not len(docs) or not len(pivots):
+                continue
+            pivots = pivots[np.argsort(ids[pivots])]
+            n, m = (np.array([len(sets[i]) for i in x], np.float64) for x in (docs, pivots))
+            c = overlaps([sets[i] for i in docs], [sets[i] for i in pivots])
+            linked = (100 * c >= percent * (n[:, None] + m[None, :] - c)) & (c > 0) | (ids[docs][:, None] == ids[pivots][None, :])
+            near = np.flatnonzero(linked.any(axis=1))
+            found += zip(ids[docs][near].tolist(), ids[pivots][linked[near].argmax(axis=1)].tolist(), strict=True)
+        return _pairs_frame(found, ("id", "pivot"))
+
+    return run
+
+
+def _pivots_apart(percent: int):
+    """(p1, p2) of the pivots of one component whose distance is over three times that of a link."""
+
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        buf, offsets = flat(pa.array(pdf["text"], pa.string()))
-        sets = []
-        for lo, hi in pieces(offsets):
-            sets += shingles(buf[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], width)
         found = []
-        for _, part in pdf.reset_index(drop=True).groupby("comp", sort=False):
-            at, ids = part.index.to_numpy(), part["id"].to_numpy()
-            side = part["side"].to_numpy()
-            if (side == 0).all():
-                found += forest(ids, [sets[i] for i in at], None, None, percent)
-            else:
-                a, b = side == 1, side == 2
-                found += forest(ids[a], [sets[i] for i in at[a]], ids[b], [sets[i] for i in at[b]], percent)
-        return pd.DataFrame(found, columns=["a", "b"]) if found else pd.DataFrame({"a": np.empty(0, np.int64), "b": np.empty(0, np.int64)})
+        for _, ids, sets in _grouped_sets(pdf):
+            n = np.array([len(x) for x in sets], np.float64)
+            c = overlaps(sets, None)
+            far = 100 * c < (3 * percent - 200) * (n[:, None] + n[None, :] - c)
+            found += [(ids[i], ids[j]) for i, j in zip(*np.nonzero(far), strict=True) if ids[i] < ids[j]]
+        return _pairs_frame(found, ("p1", "p2"))
 
     return run
 
@@ -365,36 +420,84 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     candidates = stage(totals.where((F.col("tie") == 0) | (F.col("shared") >= need - beyond)).select("a", "b"), "candidate_pairs")
     comps = components(candidates, "a", "b").select(F.col("node").alias("id"), F.col("component").alias("comp"))
     sized = stage(comps.join(sets.groupBy("id").agg(F.max("n").alias("n")), "id"), "candidate_components")
-    links = stage(_links(slim, sized, width, percent, tile), "links")
-    named = components(links, "a", "b")
-    reps = sets.where("n > 0").groupBy("n", "p", "q").agg(F.min("id").alias("rep"))
-    # Equal ids with different sets are one document: tie their sets together.
-    labelled = sets.join(reps, ["n", "p", "q"], "left").withColumn("rep", F.coalesce("rep", "id"))
-    out = labelled.join(named, F.col("rep") == F.col("node"), "left")
-    return out.select(F.col("id").alias(id_col), F.col("n").alias("n_shingles"), F.coalesce("component", "rep").alias("component_id"))
+    named = components(stage(_links(slim, sized, width, percent, tile), "links"), "a", "b")
+    return _labelled(sets, named, id_col)
+
+
+def _labelled(sets: DataFrame, named: DataFrame, id_col: str) -> DataFrame:
+    """Components of all rows: of a set with copies that of its least id, which alone was compared.
+
+    Copies of one set are dealt to SALTS tasks; rows without words have keys of their own.
+    """
+    copies = sets.where("n > 0").groupBy("n", "p", "q").agg(F.min("id").alias("rep"), F.count(F.lit(1)).alias("times")).where("times > 1")
+    copies = copies.join(named, F.col("rep") == F.col("node"), "left").select("n", "p", "q", F.coalesce("component", "rep").alias("of_copies"))
+    copies = copies.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    rows = sets.withColumns({"salt": F.pmod(F.xxhash64("id"), F.lit(SALTS)).cast("int"), "p": F.when(F.col("n") > 0, F.col("p")).otherwise(F.col("id"))})
+    out = rows.join(copies, ["n", "p", "q", "salt"], "left").join(named.select(F.col("node").alias("id"), "component"), "id", "left")
+    return out.select(F.col("id").alias(id_col), F.col("n").alias("n_shingles"), F.coalesce("of_copies", "component", "id").alias("component_id"))
+
+
+def _dealt(slim: DataFrame, tasks: DataFrame, width: int) -> DataFrame:
+    """tasks (id, comp, task, side) with the shingles of each document, computed once for all its tasks."""
+    wanted = tasks.groupBy("id").agg(F.collect_list(F.struct("comp", "task", "side")).alias("at"))
+
+    def shingled(batches):
+        for ids, sets, at in _sets(batches, width, "at"):
+            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), at, pa.array([x.tobytes() for x in sets], pa.binary())], ["id", "at", "grams"])
+        give_back()
+
+    kind = dict(wanted.dtypes)["at"]
+    known = slim.join(wanted, "id").mapInArrow(shingled, f"id long, at {kind}, grams binary")
+    return known.select("id", "grams", F.explode("at").alias("x")).select("x.task", "x.comp", "x.side", "id", "grams")
 
 
 def _links(slim: DataFrame, sized: DataFrame, width: int, percent: int, tile: int) -> DataFrame:
-    """Exact links within candidate components, as forests of tile tasks."""
+    """Exact links within candidate components, as forests of tile tasks.
+
+    Components of at most `tile` documents and TILE_GRAMS shingles are one task's work, many a task. In larger
+    ones documents first meet a few pivots; those that link with the same pivot are connected and need not
+    meet again. The others meet in tiles of chunks of neighbouring size bands. Documents near two pivots of
+    which the distance is over 3 times the largest of a link can't link either (Jaccard distance is a metric).
+    """
     step = float(np.log(100 / percent))
     banded = sized.withColumn("band", F.floor(F.log(F.greatest("n", F.lit(1))) / step).cast("int"))
-    counts = banded.groupBy("comp", "band").agg(F.count(F.lit(1)).alias("m"), F.sum("n").alias("mass"))
-    totals = counts.groupBy("comp").agg(F.sum("m").alias("docs"), F.sum("mass").alias("mass"))
-    work = totals.where(F.col("docs") <= tile).agg(F.sum("mass")).first()[0] or 0
-    groups = max(1, int(work // 300_000))
-    small = totals.where(F.col("docs") <= tile).select("comp", F.concat(F.lit("s"), F.pmod(F.xxhash64("comp"), F.lit(groups)).cast("string")).alias("task"))
-    inside = banded.join(small, "comp").select("id", "comp", "task", F.lit(0).alias("side"))
-    big = counts.join(totals.where(F.col("docs") > tile).select("comp"), "comp", "left_semi")
-    big = big.withColumn("chunks", F.ceil(F.col("m") / tile).cast("int"))
-    chunks = big.groupBy("comp").agg(F.map_from_entries(F.collect_list(F.struct("band", "chunks"))).alias("chunks"))
-    own = banded.join(chunks, "comp").withColumn("chunk", F.pmod(F.xxhash64("id"), F.element_at("chunks", F.col("band"))).cast("int"))
-    bands = F.filter(F.array(F.col("band") - 1, F.col("band"), F.col("band") + 1), lambda b: F.map_contains_key("chunks", b))
-    near = F.flatten(F.transform(bands, lambda b: F.transform(F.sequence(F.lit(0), F.element_at("chunks", b) - 1), lambda c: F.struct(b.alias("band"), c.alias("chunk")))))
-    met = own.withColumn("t", F.explode(near))
-    me, it = F.struct("band", "chunk"), F.struct(F.col("t.band").alias("band"), F.col("t.chunk").alias("chunk"))
-    tag = lambda s: F.concat_ws("_", s["band"], s["chunk"])
-    tiles = met.select("id", "comp", F.concat_ws("-", F.lit("b"), "comp", F.when(me < it, F.concat_ws("-", tag(me), tag(it))).otherwise(F.concat_ws("-", tag(it), tag(me)))).alias("task"),
-                       F.when(me == it, 0).when(me < it, 1).otherwise(2).alias("side"))
-    tasks = inside.unionByName(tiles)
-    rows = tasks.join(slim, "id").select("task", "comp", "side", "id", "text")
-    return rows.groupBy("task").applyInPandas(_tile(width, percent), "a long, b long")
+    totals = banded.groupBy("comp").agg(F.count(F.lit(1)).alias("docs"), F.sum("n").alias("mass")).withColumn("big", (F.col("docs") > tile) | (F.col("mass") > TILE_GRAMS))
+    totals = stage(totals, "component_sizes")
+    work, big = totals.agg(F.sum(F.when(~F.col("big"), F.col("mass"))), F.coalesce(F.bool_or("big"), F.lit(False))).first()
+    groups = max(1, int((work or 0) // 300_000))
+    small = totals.where("not big").select("comp", F.concat(F.lit("s"), F.pmod(F.xxhash64("comp"), F.lit(groups)).cast("string")).alias("task"))
+    schema = "a long, b long"
+    found = _dealt(slim, banded.join(small, "comp").select("id", "comp", "task", F.lit(0).alias("side")), width).groupBy("task").applyInPandas(_tile(percent), schema)
+    if not big:
+        return found
+    own = banded.join(totals.where("big").select("comp"), "comp", "left_semi")
+    rank = F.row_number().over(Window.partitionBy("comp", "band").orderBy(F.xxhash64(F.lit(1), "id"), "id"))
+    pivots = stage(own.withColumn("r", rank).where(F.col("r") <= PIVOTS).select("id", "comp", "band"), "pivots")
+
+    def parted(df: DataFrame, *keys: str) -> DataFrame:
+        """part: a name of at most `tile` documents and about TILE_GRAMS shingles that agree on keys."""
+        n = df.groupBy(*keys).agg(F.greatest(F.ceil(F.count(F.lit(1)) / tile), F.ceil(F.sum("n") / TILE_GRAMS)).cast("int").alias("parts"))
+        name = F.concat_ws("_", *keys, F.pmod(F.xxhash64("id"), F.col("parts")))
+        return df.join(n, [*keys]).withColumn("part", name)
+
+    first = parted(own, "comp", "band")
+    asked = first.select("comp", "band", "part").distinct().join(pivots.select("comp", F.col("band").alias("of"), "id"), "comp").where(F.abs(F.col("band") - F.col("of")) <= 1)
+    to_pivots = first.select("id", "comp", F.col("part").alias("task"), F.lit(1).alias("side")).unionByName(asked.select("id", "comp", F.col("part").alias("task"), F.lit(2).alias("side")))
+    near = stage(_dealt(slim, to_pivots, width).groupBy("task").applyInPandas(_near_pivots(percent), "id long, pivot long"), "near_pivots")
+    together = pivots.select("id", "comp", F.col("comp").cast("string").alias("task"), F.lit(0).alias("side"))
+    apart = stage(_dealt(slim, together, width).groupBy("task").applyInPandas(_pivots_apart(percent), "p1 long, p2 long"), "pivots_apart")
+    # Documents near no pivot form a class of their own (by a number that no document has).
+    classed = own.join(near.groupBy("id").agg(F.min("pivot").alias("pivot")), "id", "left").withColumn("lone", F.col("pivot").isNull()).withColumn("pivot", F.coalesce("pivot", F.lit(0)))
+    classed = stage(parted(classed, "comp", "band", "lone", "pivot"), "classes")
+    kinds = stage(classed.select("comp", "band", "lone", "pivot", "part").distinct(), "parts")
+    x, y = (kinds.select("comp", *[F.col(c).alias(c + k) for c in kinds.columns[1:]]) for k in "12")
+    met = x.join(y, "comp").where((F.abs(F.col("band1") - F.col("band2")) <= 1) & (F.col("part1") <= F.col("part2")))
+    met = met.where("lone1 or lone2 or pivot1 <> pivot2").withColumns({"p1": F.least("pivot1", "pivot2"), "p2": F.greatest("pivot1", "pivot2")})
+    never = met.where("not lone1 and not lone2").join(apart, ["p1", "p2"], "left_semi").select("part1", "part2")
+    met = met.select("part1", "part2").join(never, ["part1", "part2"], "left_anti")
+    member = lambda part, side: F.struct(F.col(part).alias("part"), F.lit(side).alias("side"))
+    sides = F.when(F.col("part1") == F.col("part2"), F.array(member("part1", 0))).otherwise(F.array(member("part1", 1), member("part2", 2)))
+    met = met.select(F.concat_ws("-", "part1", "part2").alias("task"), F.explode(sides).alias("x")).select("task", "x.part", "x.side")
+    tiles = classed.join(met, "part").select("id", "comp", "task", "side")
+    found = found.unionByName(_dealt(slim, tiles, width).groupBy("task").applyInPandas(_tile(percent), schema))
+    return found.unionByName(near.where("id <> pivot").select(F.col("id").alias("a"), F.col("pivot").alias("b")))

@@ -4,10 +4,11 @@ Two operators:
 
 pack_sequences  repacks under a certificate. Pieces are dealt to partitions by
     hash; each is packed best-fit decreasing, and dual feasible functions give
-    a lower bound of its sequences. Full sequences are settled. While the
-    whole packing is above the bound of all pieces together, the partitions'
-    sequences with gaps give up their pieces, which are dealt anew to fewer
-    partitions and packed again. Only lengths travel, never ids.
+    a lower bound that certifies its number of sequences. A partition at its
+    bound is settled but for its emptiest sequence; of one above it the full
+    sequences are. While the whole packing is above the bound of all pieces
+    together, the pieces of the others are dealt anew to fewer partitions and
+    packed again. Only lengths travel, never ids.
 packed_rows     writes the ids themselves: every task packs what it reads,
     window by window, best-fit decreasing with a segment tree over capacities,
     into id matrices with cumulative segment lengths and position resets.
@@ -21,6 +22,7 @@ Defined results
 
 from __future__ import annotations
 
+import logging
 import zlib
 
 import numpy as np
@@ -30,9 +32,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from blockloom.llm.encode import encoder, vocabulary
-from blockloom.llm.textbytes import flat, pieces
+from blockloom.llm.textbytes import flat, give_back, pieces
 from blockloom.scratch import stage
 
+log = logging.getLogger(__name__)
+
 CAPACITY = 2048
 END_ID = 0
 TEXT_BYTES = 1 << 20
@@ -144,23 +148,37 @@ def token_pieces(docs: DataFrame, id_col="doc_id", text_col="text", capacity=CAP
             cols = list(zip(*out, strict=True)) or [()] * 6
             kinds = (pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64())
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], ["doc_id", "copy", "piece", "start", "length", "ids_crc32"])
+        give_back()
 
     slim = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.monotonically_increasing_id().alias("copy"), F.col(text_col).alias("text"))
     return slim.mapInArrow(cut, PIECES)
 
 
 def _packed(capacity: int):
+    """Best-fit decreasing of one partition, with its certificate.
+
+    open tells the sequences to exchange: where the partition needs more sequences than its bound, those
+    with a gap; where it meets the bound, only its emptiest one.
+    """
+
     def pack(pdf: pd.DataFrame) -> pd.DataFrame:
         lengths = pdf["length"].to_numpy()
         bin_, offset = best_fit_decreasing(lengths, capacity)
         fill = np.bincount(bin_, weights=lengths).astype(np.int64)
-        return pdf.assign(bin=bin_, offset=offset, fill=fill[bin_], bound=lower_bound(lengths, capacity), bins=len(fill))
+        bound = lower_bound(lengths, capacity)
+        open_ = fill < capacity
+        if len(fill) <= bound:
+            open_ &= np.arange(len(fill)) == np.argmin(fill)
+        return pdf.assign(bin=bin_, offset=offset, bound=bound, bins=len(fill), n_open=int(open_.sum()), open=open_[bin_])
 
     return pack
 
 
-def pack_pieces(parts: DataFrame, capacity: int = CAPACITY, rounds: int = 4) -> DataFrame:
-    """parts (copy, piece, length, ...) with sequence_id and offset."""
+def pack_pieces(parts: DataFrame, capacity: int = CAPACITY, rounds: int = 12) -> DataFrame:
+    """parts (copy, piece, length, ...) with sequence_id and offset.
+
+    Rounds end when the bound of all pieces is met or one brings nothing (or after `rounds`); the gap left is logged.
+    """
     whole = parts.where(F.col("length") == capacity)
     pool = parts.where(F.col("length") < capacity)
     lengths = pool.groupBy("length").agg(F.count(F.lit(1)).alias("n"))  # at most `capacity` rows
@@ -172,27 +190,28 @@ def pack_pieces(parts: DataFrame, capacity: int = CAPACITY, rounds: int = 4) ->
     for r in range(rounds):
         if not held:
             break
-        groups = max(1, -(-held // GROUP_PIECES) >> r)
+        groups = max(1, -(-held // GROUP_PIECES) >> min(r, 3))
         dealt = pool.withColumn("g", F.pmod(F.xxhash64("copy", "piece", F.lit(r)), F.lit(groups)))
-        schema = dealt.withColumns({"bin": F.lit(0).cast("long"), "offset": F.lit(0).cast("long"), "fill": F.lit(0).cast("long"), "bound": F.lit(0).cast("long"), "bins": F.lit(0).cast("long")}).schema
+        schema = dealt.withColumns({**{c: F.lit(0).cast("long") for c in ("bin", "offset", "bound", "bins", "n_open")}, "open": F.lit(True)}).schema
         packed = stage(dealt.groupBy("g").applyInPandas(_packed(capacity), schema), f"packed_{r}")
-        state = packed.groupBy("g").agg(F.first("bins").alias("bins"), F.count(F.lit(1)).alias("n"), F.sum((F.col("fill") < capacity).cast("long")).alias("gap"),
-                                        F.countDistinct(F.when(F.col("fill") == capacity, F.col("bin"))).alias("full"))
-        state = state.agg(F.sum("bins").alias("bins"), F.sum("gap").alias("gap"), F.sum("full").alias("full")).first()
+        state = packed.groupBy("g").agg(F.first("bins").alias("bins"), F.first("n_open").alias("open"), F.sum(F.col("open").cast("long")).alias("held"))
+        state = state.agg(F.sum("bins").alias("bins"), F.sum("open").alias("open"), F.sum("held").alias("held")).first()
         if best is not None and total_settled + state["bins"] >= best[0]:
             break
         best = (total_settled + state["bins"], packed, r)
         if best[0] <= bound or groups == 1 and r > 0:
             break
-        # Sequences without gaps are settled; the pieces of the others are exchanged.
-        settled.append((packed.where(F.col("fill") == capacity), r))
-        total_settled += state["full"]
-        pool, held = packed.where(F.col("fill") < capacity).select(columns), state["gap"]
+        settled.append((packed.where(~F.col("open")), r))
+        total_settled += state["bins"] - state["open"]
+        pool, held = packed.where("open").select(columns), state["held"]
+    if best:
+        log.info("%d sequences for parts of sequences, at least %d are needed", best[0], bound)
     out = [whole.withColumn("sequence_id", F.monotonically_increasing_id() * 2 + 1).withColumn("offset", F.lit(0).cast("long"))]
     if best:
         settled = [(f, r) for f, r in settled if r < best[2]] + [(best[1], best[2])]
         for f, r in settled:
-            number = (F.lit(r) * F.lit(1 << 40).cast("long") + F.col("g") * F.lit(1 << 20).cast("long") + F.col("bin")) * 2
+            # Even numbers: the round in the top bits, then the partition, then the sequence (of 8 * GROUP_PIECES at most).
+            number = F.lit(r << 58).cast("long") + F.col("g") * F.lit(1 << 20).cast("long") + F.col("bin") * 2
             out.append(f.withColumn("sequence_id", number).select(*columns, "sequence_id", "offset"))
     result = out[0]
     for f in out[1:]:
@@ -200,7 +219,7 @@ def pack_pieces(parts: DataFrame, capacity: int = CAPACITY, rounds: int = 4) ->
     return result
 
 
-def pack_sequences(docs: DataFrame, id_col="doc_id", text_col="text", capacity: int = CAPACITY, path: str | None = None, rounds: int = 4) -> DataFrame:
+def pack_sequences(docs: DataFrame, id_col="doc_id", text_col="text", capacity: int = CAPACITY, path: str | None = None, rounds: int = 12) -> DataFrame:
     """One row per piece: doc_id, copy, piece, start, length, ids_crc32, sequence_id, offset."""
     parts = stage(token_pieces(docs, id_col, text_col, capacity, path), "pieces")
     return pack_pieces(parts, capacity, rounds)
@@ -258,6 +277,7 @@ def packed_rows(docs: DataFrame, id_col="doc_id", text_col="text", capacity: int
                     tokens = 0
         if held:
             yield from flush()
+        give_back()
 
     return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(pack, PACKED)
 

@@ -32,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from blockloom.llm.textbytes import flat, lower, pieces, slice_prints, words
+from blockloom.llm.textbytes import flat, give_back, lower, pieces, slice_prints, words
 from blockloom.scratch import stage
 
 ORDER = 5
@@ -276,6 +276,7 @@ def _gather(order: int, word_blocks: int, gram_blocks: int):
                     yield from flush()
                     size = 0
         yield from flush()
+        give_back()
 
     return run
 
@@ -416,6 +417,8 @@ def score_corpus(docs: DataFrame, held_out: Column, id_col: str = "doc_id", text
             else:
                 lm = np.bincount(back, weights=model.cost_of(w))
             out.append((rows[0], rows[used].tobytes(), known.tobytes(), base.tobytes(), lm.tobytes()))
+        del model
+        give_back()
         return pd.DataFrame({"piece": np.array([x[0] for x in out], np.int64), **{k: pd.Series([x[i] for x in out], dtype=object) for i, k in enumerate(("rows", "known", "base", "lm"), 1)}})
 
     def add_up(parts: pd.DataFrame) -> pd.DataFrame:

@@ -133,5 +133,6 @@ def score(docs: DataFrame, model: Model, keep: list[str], text_col: str = "text"
         for batch in batches:
             text = batch.column("__text")
             yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(held.value.score(text))], [*keep, "score"])
+        give_back()
 
     return slim.mapInArrow(apply, schema)

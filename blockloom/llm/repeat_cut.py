@@ -303,6 +303,7 @@ def _cut(batches):
         cols = list(zip(*rows, strict=True)) or [()] * 4
         yield pa.RecordBatch.from_arrays([batch.column("id"), batch.column("key"), pa.array(cols[0], pa.int64()), pa.array(cols[1], pa.int64()), pa.array(cols[2], pa.string()), pa.array(cols[3], pa.binary())],
                                          ["id", "key", "n_removed", "n_spans", "kept_sha256", "removed"])
+    give_back()
 
 
 def cut_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", length: int = LENGTH, gram: int = GRAM, step: int = STEP) -> DataFrame:
