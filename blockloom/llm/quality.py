@@ -3,7 +3,7 @@
 A text is the average of learned hashed vectors of its words and byte n-grams
 (a softmax layer stands on that average). Training is stochastic gradient
 descent in numpy on at most `max_rows` labelled rows, chosen by a hash of the
-id; features of those rows are counted on the executors. As the layers above
+id, and `max_bytes` of their features, which are counted on the executors. As the layers above
 the average are linear, a trained model folds into one number per hash bucket:
 scoring reads whole texts with one table of fixed size.
 
@@ -24,10 +24,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from blockloom.llm.textbytes import eights, flat, give_back, pieces, slice_prints, words
+from blockloom.scratch import stage
 
 BUCKET_BITS = 18
 NGRAMS = (3, 4)
 MAX_ROWS = 6000
+MAX_BYTES = 192 << 20
 _SPREAD = np.uint64(0xD6E8FEB86659FD93)
 
 
@@ -64,8 +66,8 @@ class Model:
         return out
 
 
-def fit(examples, dim: int = 8, epochs: int = 6, rate: float = 0.6, seed: int = 11, bits: int = BUCKET_BITS, ngrams=NGRAMS) -> Model:
-    """examples: (label, buckets, shares) with distinct buckets and shares summing to 1."""
+def fit(examples, dim: int = 8, epochs: int = 6, rate: float = 0.6, seed: int = 11, bits: int = BUCKET_BITS, ngrams=NGRAMS, least_steps: int = 6000) -> Model:
+    """examples: (label, buckets, shares) with distinct buckets and shares summing to 1. Few examples are seen more often."""
     labels = np.array([y for y, _, _ in examples], np.int64)
     if not len(labels) or labels.min() == labels.max():
         share = labels.mean() if len(labels) else 0.5
@@ -73,6 +75,7 @@ def fit(examples, dim: int = 8, epochs: int = 6, rate: float = 0.6, seed: int =
     rng = np.random.Generator(np.random.PCG64(seed))
     vectors = rng.uniform(-1 / dim, 1 / dim, (1 << bits, dim)).astype(np.float32)
     weights, bias = np.zeros((2, dim), np.float32), np.zeros(2, np.float32)
+    epochs = max(epochs, -(-least_steps // len(examples)))
     steps, done = epochs * len(examples), 0
     for _ in range(epochs):
         for i in rng.permutation(len(examples)):
@@ -94,30 +97,34 @@ def fit(examples, dim: int = 8, epochs: int = 6, rate: float = 0.6, seed: int =
 
 
 def counted(df: DataFrame) -> DataFrame:
-    """(y, text) -> (y, buckets, shares): the features of training rows, counted where the texts are."""
+    """(rank, y, text) -> (rank, y, buckets, shares): the features of training rows, counted where the texts are."""
 
     def count(batches):
         for batch in batches:
             buf, offsets = flat(batch.column("text"))
-            ys, ids, shares = batch.column("y").to_pylist(), [], []
-            for r in range(len(ys)):
+            ids, shares = [], []
+            for r in range(batch.num_rows):
                 b = buf[offsets[r] : offsets[r + 1]]
                 all_ = np.concatenate([x for x, _, _ in features(b, np.array([0, len(b)]))])
                 u, c = np.unique(all_, return_counts=True)
                 ids.append(u.astype(np.int32).tobytes())
                 shares.append((c / max(1, c.sum())).astype(np.float32).tobytes())
-            yield pa.RecordBatch.from_arrays([pa.array(ys, pa.int32()), pa.array(ids, pa.binary()), pa.array(shares, pa.binary())], ["y", "buckets", "shares"])
+            yield pa.RecordBatch.from_arrays([batch.column("rank"), batch.column("y"), pa.array(ids, pa.binary()), pa.array(shares, pa.binary())], ["rank", "y", "buckets", "shares"])
+        give_back()
 
-    return df.mapInArrow(count, "y int, buckets binary, shares binary")
+    return df.mapInArrow(count, "rank long, y int, buckets binary, shares binary")
 
 
 def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality",
-          max_rows: int = MAX_ROWS, **options) -> Model:
-    """Fit on at most max_rows rows of labels, those with the smallest hash of the id."""
+          max_rows: int = MAX_ROWS, max_bytes: int = MAX_BYTES, **options) -> Model:
+    """Fit on at most max_rows rows of labels, those with the smallest hash of the id, and of these on as many as fit max_bytes of features."""
     chosen = labels.where(F.col(label_col).isNotNull() & F.col(id_col).isNotNull()).select(F.col(id_col).alias("__id"), F.col(label_col).cast("int").alias("y"))
-    chosen = chosen.orderBy(F.xxhash64("__id"), "__id", "y").limit(max_rows)
-    rows = docs.select(F.col(id_col).alias("__id"), F.col(text_col).alias("text")).join(F.broadcast(chosen), "__id").select("y", "text")
-    got = counted(rows).toLocalIterator()
+    chosen = chosen.withColumn("rank", F.xxhash64("__id")).orderBy("rank", "__id", "y").limit(max_rows)
+    rows = docs.select(F.col(id_col).alias("__id"), F.col(text_col).alias("text")).join(F.broadcast(chosen), "__id").select("rank", "y", "text")
+    found = stage(counted(rows), "training_features")
+    sizes = found.select("rank", F.octet_length("buckets").alias("b")).orderBy("rank").toPandas()  # repeated ids aside at most max_rows
+    fits = sizes["rank"][2 * sizes["b"].cumsum() <= max_bytes]
+    got = found.where(F.col("rank") <= (int(fits.iloc[-1]) if len(fits) else -(1 << 63))).select("y", "buckets", "shares").toLocalIterator()
     examples = [(int(r.y != 0), np.frombuffer(r.buckets, np.int32), np.frombuffer(r.shares, np.float32)) for r in got]
     examples.sort(key=lambda x: (x[0], x[1].tobytes()))
     return fit(examples, **options)

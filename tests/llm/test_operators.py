@@ -170,8 +170,19 @@ def test_model_is_a_distribution_and_adaptive_agrees_in_kind():
 
 
 def test_quality_held_out(spark):
-    got = queries.op6_quality(spark, SMALL).join(spark.read.parquet(f"{SMALL}/labels.parquet"), "doc_id").where("held_out").toPandas()
-    assert (got.predicted[got.quality == 1] == 1).mean() >= 0.95
+    folder = SMALL.replace("0.001", "0.01")
+    got = queries.op6_quality(spark, folder).join(spark.read.parquet(f"{folder}/labels.parquet"), "doc_id").where("held_out").toPandas()
+    good, bad = got[got.quality == 1], got[got.quality == 0]
+    assert len(good) and len(bad)
+    assert (good.predicted == 1).mean() >= 0.95 and (bad.predicted == 0).mean() >= 0.5  # no constant does both
+    above = (good.score.to_numpy()[:, None] > bad.score.to_numpy()[None, :]).mean()
+    assert above >= 0.95
+
+
+def test_quality_trains_within_its_byte_budget(spark, odd):
+    labels = spark.createDataFrame([(i, i % 2) for i in range(1, 13)], "doc_id long, quality int")
+    assert quality.train(odd, labels).table.any()
+    assert not quality.train(odd, labels, max_bytes=0).table.any() and not quality.train(odd, labels.limit(0)).table.any()
 
 
 def test_mix_meets_targets(spark):
@@ -199,14 +210,194 @@ def test_neighbours_recall(spark):
     assert hits >= 0.9 * len(got)
 
 
-def test_pipeline_keeps_columns_and_decides(spark):
+def test_neighbours_recall_on_the_given_vectors(spark):
+    for folder in (SMALL, SMALL.replace("0.001", "0.1")):
+        rows = [(r[0], r[1]) for r in spark.read.parquet(f"{folder}/embeddings.parquet").select("vec_id", "embedding").collect()]
+        ids = np.array([i for i, v in rows if v is not None])
+        x = np.array([v for _, v in rows if v is not None], float)
+        got = queries.op1_nearest_vectors(spark, folder).toPandas()
+        hits = 0
+        for q, part in got.groupby("query_id"):
+            s = (x * x[np.flatnonzero(ids == q)[0]]).sum(1)
+            s[ids == q] = -np.inf
+            best = np.lexsort((ids, -s))[:20]
+            hits += len(set(ids[best]) & set(part.vec_id))
+            assert np.allclose(sorted(part.score), sorted(s[np.isin(ids, part.vec_id)]))
+        assert len(got) == 20 * (ids % 20 == 0).sum() and hits >= 0.93 * len(got)
+
+
+@pytest.mark.parametrize("n", [0, 1, 2, 5, 21, 60])
+def test_neighbours_of_few_vectors_are_all(spark, n):
+    x = np.random.default_rng(n).standard_normal((n, 16))
+    df = spark.createDataFrame([(i, [float(c) for c in v]) for i, v in enumerate(x)], "vec_id long, embedding array<double>")
+    got = neighbours.search(df, F.col("vec_id") % 20 == 0).toPandas()
+    assert len(got) == len(range(0, n, 20)) * min(20, max(0, n - 1))
+    for q, part in got.groupby("query_id"):
+        assert sorted(part["rank"]) == list(range(1, len(part) + 1)) and q not in set(part.vec_id)
+
+
+def unlike_pair():
+    """Two words of 1,024 bytes whose polynomial fingerprints modulo 2^64 are equal for every odd base."""
+    word = "a"
+    while len(word) < 1024:
+        word += word.translate(str.maketrans("ab", "ba"))
+    return word, word.translate(str.maketrans("ab", "ba"))
+
+
+def test_words_that_collide_in_polynomial_hashes_stay_apart(spark):
+    a, b = unlike_pair()
+    docs = spark.createDataFrame([(0, a), (1, b), (2, f"{a} x"), (3, f"{b} x")], "doc_id long, text string").coalesce(1)
+    near = {r["doc_id"]: r["component_id"] for r in ngram_join.near_groups(docs).collect()}
+    assert near == {i: i for i in range(4)}
+    lib = encode.encoder(encode.vocabulary())
+    crc = {r["doc_id"]: r["ids_crc32"] for r in packing.pack_sequences(docs).collect()}
+    ids = {i: lib._slow(t) + b"\0\0\0\0" for i, t in ((0, a), (1, b), (2, f"{a} x"), (3, f"{b} x"))}
+    assert crc == {i: zlib.crc32(x) for i, x in ids.items()}
+    packed = packing.packed_rows(docs).collect()
+    assert sum(r["n_tokens"] for r in packed) == sum(len(x) // 4 for x in ids.values())
+    known = {r["doc_id"]: r["n_known"] for r in ppm.score_corpus(docs, F.col("doc_id") % 2 == 1).collect()}
+    assert known == {0: 2, 1: 1, 2: 3, 3: 2}
+    cut = {r["doc_id"]: r["n_removed"] for r in repeat_cut.cut_repeats(docs).collect()}
+    assert cut == {i: 1024 for i in range(4)}
+    alone = docs.where("doc_id < 2")
+    seen = Counter(t[i : i + 400] for t in (a, b) for i in range(625))
+    expected = sum(any(seen[a[s : s + 400]] > 1 for s in range(max(0, i - 399), min(i, 624) + 1)) for i in range(1024))
+    assert {r["n_removed"] for r in repeat_cut.cut_repeats(alone).collect()} == {expected}
+
+
+def test_equal_hashes_are_told_apart_by_bytes(spark, monkeypatch):
+    """With hashes that say nothing, results are the same: bytes decide."""
+    lib = encode.Encoder(encode.vocabulary())
+    texts_ = [b"some words and some more", b"other words"]
+    flat_ = np.frombuffer(b"".join(texts_), np.uint8)
+    monkeypatch.setattr(encode, "slice_prints", lambda buf, s, e, seed=0: (e - s).astype(np.uint64) * np.uint64(1 - seed) + s.astype(np.uint64) * np.uint64(seed))
+    ids, cut = lib.encode_flat(flat_, np.array([0, len(texts_[0]), len(flat_)]))
+    assert [ids[a:b].astype("<u4").tobytes() for a, b in zip(cut, cut[1:], strict=False)] == [lib._slow(t.decode()) for t in texts_]
+    rng = np.random.default_rng(1)
+    text = rng.integers(0, 4, 3000).astype(np.uint8)
+    text[2000:2600] = text[100:700]
+    seen = Counter(text[i : i + 400].tobytes() for i in range(2601))
+    want = [i for i in range(2601) if seen[text[i : i + 400].tobytes()] > 1]
+    assert (repeat_cut.refine(text, np.array([0]), np.array([3000]), 400, 100) == want).all() and len(want) >= 402
+    real = repeat_cut.window_prints
+    monkeypatch.setattr(repeat_cut, "window_prints", lambda buf, width: real(buf, width) & np.uint64(1))
+    assert (repeat_cut.refine(text, np.array([0]), np.array([3000]), 400, 100) == want).all()
+
+
+def test_very_long_texts(spark):
+    rng = np.random.default_rng(4)
+    word = lambda k: "".join(chr(97 + c) for c in rng.integers(0, 26, k))
+    long = " ".join(word(7) for _ in range(400_000))  # 3.2 MB, several pieces
+    passage = long[1_500_000:1_500_900]
+    docs = spark.createDataFrame([(0, long), (1, passage), (2, "short"), (3, long[:-40])], "doc_id long, text string")
+    got = {r["doc_id"]: r for r in repeat_cut.cut_repeats(docs).collect()}
+    assert got[0]["n_removed"] == len(long) - 40 and got[1]["n_removed"] == 900 and got[3]["n_removed"] == len(long) - 40 and got[2]["n_removed"] == 0
+    one = spark.createDataFrame([(0, long), (1, passage)], "doc_id long, text string")
+    got = {r["doc_id"]: r for r in repeat_cut.cut_repeats(one).collect()}
+    assert (got[0]["n_removed"], got[0]["n_spans"], got[1]["n_removed"]) == (900, 1, 900)
+    near = {r["doc_id"]: r["component_id"] for r in ngram_join.near_groups(docs).collect()}
+    assert near == {0: 0, 1: 1, 2: 2, 3: 0}
+    tokens = packing.pack_sequences(docs.where("doc_id <> 3")).toPandas()
+    ids = np.frombuffer(encode.encoder(encode.vocabulary())._slow(long), "<u4")
+    assert tokens[tokens.doc_id == 0]["length"].sum() == len(ids) + 1
+
+
+@pytest.mark.parametrize("tile", [8, 64])
+def test_near_groups_of_large_components(spark, tile):
+    """Families of near copies, families near each other and documents in between, with pivots and tiles, by brute force."""
+    rng = np.random.default_rng(tile)
+    rows, base = [], [f"w{i}" for i in range(40)]
+    for family in range(3):
+        start = list(base)
+        for j in rng.integers(0, 40, 3 * family):
+            start[j] = f"f{family}_{j}"
+        for _ in range(60):
+            words = list(start)
+            for j in rng.integers(0, 40, rng.integers(0, 3)):
+                words[j] = f"x{rng.integers(0, 50)}"
+            rows.append((len(rows), " ".join(words[: rng.integers(30, 41)])))
+    rows += [(len(rows) + i, rows[7][1]) for i in range(40)] + [(1000 + i, "") for i in range(40)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(5)
+    sets = {i: {tuple(t.split()[k : k + 5]) for k in range(len(t.split()) - 4)} for i, t in rows}
+    comp = {i: i for i in sets}
+    links = [(a, b) for a in sets for b in sets if a < b and sets[a] and 100 * len(sets[a] & sets[b]) >= 75 * len(sets[a] | sets[b])]
+    for _ in range(50):
+        for a, b in links:
+            comp[a] = comp[b] = min(comp[a], comp[b])
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in ngram_join.near_groups(docs, tile=tile).collect()}
+    assert got == {i: (len(s), comp[i]) for i, s in sets.items()}
+
+
+def test_exact_groups_in_batches_by_brute_force(spark, odd):
+    rows = [(i, f"Text {i % 7}" if i % 3 else None) for i in range(200)] + [(5, "Text 5"), (5, "Text 5"), (None, "text 1"), (None, None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    groups = {}
+    for i, t in rows:
+        groups.setdefault((t or "").lower(), []).append(-1 if i is None else i)
+    want = sorted((-1 if i is None else i, max(groups[(t or "").lower()]), len(groups[(t or "").lower()])) for i, t in rows)
+    for batches in (1, 2, 4):
+        got = exact_dedup.exact_groups(docs, batches=batches).collect()
+        assert sorted((-1 if r["doc_id"] is None else r["doc_id"], -1 if r["keep_id"] is None else r["keep_id"], r["group_size"]) for r in got) == want
+        assert sum(r["kept"] for r in got) == len(groups) == exact_dedup.drop_exact_copies(docs, batches=batches).count()
+
+
+def test_pipeline_by_brute_force(spark):
+    """run() on the small tables against plain Python for every stage but the model, whose scores are taken as they are."""
     import corpus_pipeline
 
     docs = spark.read.parquet(f"{SMALL}/documents.parquet")
-    for name, f in corpus_pipeline.STAGES[:3]:
+    rows = {r["doc_id"]: r for r in docs.collect()}
+    model = queries.quality_model(docs, spark.read.parquet(f"{SMALL}/labels.parquet"))
+    kept = {r["doc_id"] for r in quality.score(docs, model, ["doc_id"]).collect() if r["score"] >= 0.3}
+    last = {}
+    for i in sorted(kept):
+        last[hashlib.sha256(exact_text(rows[i]["text"]).encode()).digest()] = i
+    kept = set(last.values())
+    sets = {}
+    for i in kept:
+        w = exact_text(rows[i]["text"]).split()
+        sets[i] = {tuple(w[k : k + 5]) for k in range(len(w) - 4)} or ({tuple(w)} if w else set())
+    comp = {i: i for i in kept}
+    links = [(a, b) for a in kept for b in kept if a < b and sets[a] and 100 * len(sets[a] & sets[b]) >= 75 * len(sets[a] | sets[b])]
+    for _ in range(40):
+        for a, b in links:
+            comp[a] = comp[b] = min(comp[a], comp[b])
+    kept = sorted(i for i in kept if comp[i] == i)
+    frame = docs.where(F.col("doc_id").isin(kept))
+    mixed = Counter(r["doc_id"] for r in source_mix.mixed_documents(frame).collect())
+    target = {r["doc_id"]: r for r in source_mix.mix(frame.withColumn("size", source_mix.word_count("text")), size_col="size").collect()}
+    assert mixed == Counter({i: r["__times"] for i, r in target.items() if r["__times"]})
+    lib = encode.encoder(encode.vocabulary())
+    want = Counter()
+    for i, n in mixed.items():
+        ids = np.frombuffer(lib._slow(rows[i]["text"] or "") + b"\0\0\0\0", "<u4")
+        for k, a in enumerate(range(0, len(ids), 2048)):
+            want[i, k, a, len(ids[a : a + 2048]), zlib.crc32(ids[a : a + 2048].tobytes())] += n
+    got = corpus_pipeline.run(spark, SMALL).toPandas()
+    assert Counter(zip(got.doc_id, got.piece, got.start, got.length, got.ids_crc32, strict=True)) == want
+    for _, seq in got.groupby("sequence_id"):
+        seq = seq.sort_values("offset")
+        assert seq["length"].sum() <= 2048 and (seq["offset"] == seq["length"].cumsum() - seq["length"]).all()
+    assert got["sequence_id"].nunique() <= packing.lower_bound(got["length"].to_numpy()) + 1
+    for _, f in corpus_pipeline.STAGES[:-1]:
         after = f(spark, docs, SMALL)
-        assert after.columns == docs.columns and 0 < after.count() <= docs.count(), name
-        docs = after.persist()
+        assert after.columns == docs.columns
+
+
+def exact_text(t):
+    return (t or "").translate(str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"))
+
+
+def test_pipeline_stages_on_odd_and_empty_tables(spark, odd, none):
+    import corpus_pipeline
+
+    for docs in (odd, none):
+        for name, f in corpus_pipeline.STAGES:
+            after = f(spark, docs, SMALL)
+            assert after.count() <= 3 * len(ROWS), name
+            if name != "pack":
+                assert after.columns == docs.columns
+                docs = after
 
 
 def by_matching(stream, counts, order):
