@@ -9,6 +9,15 @@ kept; all but the last return the columns of documents.
 4 mix       sources are brought to their target weights; a document taken
             twice stands twice, one not taken goes
 5 pack      best-fit packing into sequences of 2048 tokens
+
+Defined results
+    null texts are empty ones: scored by the model's bias, equal to each other
+    (one stays), linked with nothing, of size 0 (the mix neither needs nor
+    drops them by weight; they follow their source's threshold), packed as the
+    end id alone. Texts of any length go through whole. Of fully repeated rows
+    one stays after stage 2. Null ids are the smallest. An empty table stays
+    empty through all stages. Further columns of documents are carried as they
+    are, whatever their names, up to stage 4.
 """
 
 from __future__ import annotations
