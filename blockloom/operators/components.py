@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -12,21 +13,20 @@ from blockloom.scratch import cut
 
 
 def _settle(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-    """Components of the edges of one task."""
-    up: dict[int, int] = {}
-
-    def top(x: int) -> int:
-        while up.setdefault(x, x) != x:
-            up[x] = up[up[x]]
-            x = up[x]
-        return x
-
-    for pdf in batches:
-        for u, v in zip(pdf["u"].tolist(), pdf["v"].tolist(), strict=True):
-            a, b = top(u), top(v)
-            up[max(a, b)] = min(a, b)
-    nodes = list(up)
-    yield pd.DataFrame({"node": nodes, "component": [top(x) for x in nodes]}, dtype="int64")
+    """Components of the edges of one task: labels are hooked to smaller ones and shortened until no edge joins two."""
+    parts = [pdf.to_numpy(np.int64) for pdf in batches]
+    edges = np.concatenate([np.empty((0, 2), np.int64), *parts])
+    nodes, at = np.unique(edges, return_inverse=True)
+    a, b = at.reshape(-1, 2).T
+    label = np.arange(len(nodes))
+    while len(a):
+        la, lb = label[a], label[b]
+        np.minimum.at(label, np.maximum(la, lb), np.minimum(la, lb))
+        while (label[label] != label).any():
+            label = label[label]
+        apart = label[a] != label[b]
+        a, b = a[apart], b[apart]
+    yield pd.DataFrame({"node": nodes, "component": nodes[label] if len(nodes) else nodes})
 
 
 def components(edges: DataFrame, left: str = "left_id", right: str = "right_id", max_rounds: int = 60, one_task_up_to: int = 0) -> DataFrame:
