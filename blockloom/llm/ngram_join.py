@@ -44,6 +44,8 @@ LONG_LIST = 512
 TILE = 2048
 TILE_GRAMS = 2_000_000
 PIVOTS = 4
+#: Up to so many edges, 16 bytes each, are settled by one task instead of in rounds, with the same result.
+ONE_TASK_EDGES = 500_000
 SALTS = 32
 BLOCK_ENTRIES = 4_000_000
 
@@ -418,9 +420,10 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     need = F.expr(f"({percent} * (na + nb) + {99 + percent}) div {100 + percent}")
     beyond = F.expr(f"({percent} * greatest(na, nb) + 99) div 100") - 1
     candidates = stage(totals.where((F.col("tie") == 0) | (F.col("shared") >= need - beyond)).select("a", "b"), "candidate_pairs")
-    comps = components(candidates, "a", "b").select(F.col("node").alias("id"), F.col("component").alias("comp"))
+    comps = components(candidates, "a", "b", one_task_up_to=ONE_TASK_EDGES).select(F.col("node").alias("id"), F.col("component").alias("comp"))
     sized = stage(comps.join(sets.groupBy("id").agg(F.max("n").alias("n")), "id"), "candidate_components")
-    named = components(stage(_links(slim, sized, width, percent, tile), "links"), "a", "b")
+    give_back()
+    named = components(stage(_links(slim, sized, width, percent, tile), "links"), "a", "b", one_task_up_to=ONE_TASK_EDGES)
     return _labelled(sets, named, id_col)
 
 

@@ -29,7 +29,7 @@ from blockloom.scratch import stage
 BUCKET_BITS = 18
 NGRAMS = (3, 4)
 MAX_ROWS = 6000
-MAX_BYTES = 192 << 20
+MAX_BYTES = 96 << 20
 _SPREAD = np.uint64(0xD6E8FEB86659FD93)
 
 
@@ -127,7 +127,10 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
     got = found.where(F.col("rank") <= (int(fits.iloc[-1]) if len(fits) else -(1 << 63))).select("y", "buckets", "shares").toLocalIterator()
     examples = [(int(r.y != 0), np.frombuffer(r.buckets, np.int32), np.frombuffer(r.shares, np.float32)) for r in got]
     examples.sort(key=lambda x: (x[0], x[1].tobytes()))
-    return fit(examples, **options)
+    model = fit(examples, **options)
+    del examples, got
+    give_back()
+    return model
 
 
 def score(docs: DataFrame, model: Model, keep: list[str], text_col: str = "text") -> DataFrame:
