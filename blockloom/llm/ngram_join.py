@@ -39,7 +39,7 @@ from blockloom.scratch import stage
 WIDTH, PERCENT = 5, 75
 COMMON_LOCAL = 4
 COMMON_MAX = 500_000
-WINDOW_BYTES = 32 << 20
+WINDOW_BYTES = 16 << 20
 LONG_LIST = 512
 TILE = 2048
 TILE_GRAMS = 2_000_000
@@ -47,7 +47,7 @@ PIVOTS = 4
 #: Up to so many edges, 16 bytes each, are settled by one task instead of in rounds, with the same result.
 ONE_TASK_EDGES = 500_000
 SALTS = 32
-BLOCK_ENTRIES = 4_000_000
+BLOCK_ENTRIES = 2_000_000
 
 
 def _need(n, percent: int):
