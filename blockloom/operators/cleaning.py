@@ -8,17 +8,20 @@ from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from blockloom.operators.blocks import Blocks
+from blockloom.sources.profiles import Profiles
 
 
-def purge(blocks: Blocks, ratio: float | None = None, max_cardinality: int | None = None, max_size: int | None = None) -> Blocks:
+def purge(blocks: Blocks, ratio: float | None = None, max_cardinality: int | None = None, max_size: int | None = None, profiles: Profiles | None = None) -> Blocks:
     """Keep blocks of at most ratio * |E| entities, max_size entities, or max_cardinality comparisons.
 
-    |E| counts the entities that have a block.
+    |E| counts all profiles; a ratio needs them.
     """
     s = blocks.stats()
     keep = F.lit(True)
     if ratio is not None:
-        n = blocks.members.select("side", "eid").distinct().count()
+        if profiles is None:
+            raise ValueError("a ratio is of the number of profiles: pass them")
+        n = profiles.entities().count()
         keep = keep & (F.col("size") <= int(Decimal(str(ratio)) * n))
     if max_size is not None:
         keep = keep & (F.col("size") <= max_size)

@@ -2,14 +2,19 @@
 
 from __future__ import annotations
 
+import collections
+import itertools
 from collections.abc import Callable
 
+import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from blockloom.functions import keys as K
 from blockloom.operators.blocks import Blocks
 from blockloom.operators.components import components
+from blockloom.operators.rank import global_rank
+from blockloom.operators.similarity import coded
 from blockloom.scratch import cut, stage
 from blockloom.sources.profiles import Profiles
 
@@ -23,29 +28,35 @@ def expand_pairs(blocks: Blocks, chunk: int = CHUNK) -> DataFrame:
 
     The join key is a block and two chunks of it, so that a very large block is many tasks' work.
     """
-    m = blocks.members.join(blocks.stats().select("block_id", F.ceil(F.col("size") / chunk).cast("int").alias("chunks")), "block_id")
+    return _met(blocks.members, blocks, chunk).select("left_id", "right_id", "block_id")
+
+
+def _met(members: DataFrame, blocks: Blocks, chunk: int, carry: str | None = None) -> DataFrame:
+    """The comparisons of members; with the column `carry` of both ends as l and r."""
+    m = members.join(blocks.stats().select("block_id", F.ceil(F.col("size") / chunk).cast("int").alias("chunks")), "block_id")
     m = m.withColumn("c", F.pmod(F.xxhash64("eid"), F.col("chunks")).cast("int"))
     every = F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)).alias("o")
-    left = m.where("side = 0").select("block_id", F.col("eid").alias("left_id"), F.col("c").alias("lc"), every).withColumnRenamed("o", "rc")
-    right = (m.where("side = 1") if blocks.two_sided else m).select("block_id", F.col("eid").alias("right_id"), F.col("c").alias("rc"), every).withColumnRenamed("o", "lc")
+    more = lambda name: [F.col(carry).alias(name)] if carry else []
+    left = m.where("side = 0").select("block_id", F.col("eid").alias("left_id"), F.col("c").alias("lc"), *more("l"), every).withColumnRenamed("o", "rc")
+    right = (m.where("side = 1") if blocks.two_sided else m).select("block_id", F.col("eid").alias("right_id"), F.col("c").alias("rc"), *more("r"), every).withColumnRenamed("o", "lc")
     pairs = left.join(right, ["block_id", "lc", "rc"])
-    if not blocks.two_sided:
-        pairs = pairs.where("left_id < right_id")
-    return pairs.select("left_id", "right_id", "block_id")
+    return pairs if blocks.two_sided else pairs.where("left_id < right_id")
 
 
 def propagate(blocks: Blocks, how: str = "least_block") -> DataFrame:
-    """Each pair once. least_block: only in the least block both share, without a shuffle of pairs; distinct: by aggregation."""
+    """Each pair once. least_block: only in the least block both share, without a shuffle of pairs; distinct: by aggregation.
+
+    Blocks get numbers; a member carries the numbers of its blocks below the one it stands in, and a pair
+    that has one of them in common was met there.
+    """
     if how == "distinct":
         return expand_pairs(blocks).select("left_id", "right_id").distinct()
-    lists = blocks.members.groupBy("side", "eid").agg(F.sort_array(F.collect_list("block_id")).alias("list"))
-    m = blocks.members.join(lists, ["side", "eid"])
-    left = m.where("side = 0").select("block_id", F.col("eid").alias("left_id"), F.col("list").alias("l"))
-    right = (m.where("side = 1") if blocks.two_sided else m).select("block_id", F.col("eid").alias("right_id"), F.col("list").alias("r"))
-    pairs = left.join(right, "block_id")
-    if not blocks.two_sided:
-        pairs = pairs.where("left_id < right_id")
-    return pairs.where(F.element_at(F.array_intersect("l", "r"), 1) == F.col("block_id")).select("left_id", "right_id")
+    numbers = coded(blocks.members.select("block_id").distinct(), ["block_id"])
+    m = blocks.members.join(numbers, "block_id")
+    lists = m.groupBy("side", "eid").agg(F.sort_array(F.collect_list("code")).alias("codes"))
+    each = lists.select("side", "eid", "codes", F.posexplode("codes").alias("at", "code")).select("side", "eid", "code", F.slice("codes", F.lit(1), F.col("at")).alias("below"))
+    named = each.join(numbers, "code").select("block_id", "side", "eid", "below")
+    return _met(named, blocks, CHUNK, "below").where(~F.arrays_overlap("l", "r")).select("left_id", "right_id")
 
 
 def token_jaccard(pairs: DataFrame, profiles: Profiles) -> DataFrame:
@@ -98,6 +109,65 @@ def iterate(blocks: Blocks, profiles: Profiles, matcher) -> tuple[DataFrame, int
         label = cut(label.join(comp, "cluster_id", "left").select("eid", F.coalesce("component", "cluster_id").alias("cluster_id")))
 
 
+def iterate_in_sequence(blocks: Blocks, profiles: Profiles, match: Callable[[frozenset, frozenset], bool], at_most: int = 100_000) -> tuple[DataFrame, int]:
+    """The same resolution one block after another, as a queue: (eid, cluster_id) and the comparisons made; one task's work.
+
+    Blocks are processed by id. A match merges two profiles; the merged one takes their place in all their
+    blocks, and those of them that were done return to the end of the queue. Pairs of which neither has
+    changed since they met are not compared again. Refused above at_most members.
+    """
+    if blocks.two_sided:
+        raise ValueError("iterative resolution is for one collection")
+    if blocks.members.count() > at_most:
+        raise ValueError(f"in sequence only up to {at_most} members; iterate() is for more")
+    sets = profiles.values.groupBy("eid").agg(F.array_distinct(F.flatten(F.collect_list(K.tokens("value")))).alias("tokens"))
+    lists = blocks.members.groupBy("eid").agg(F.collect_list("block_id").alias("blocks"))
+    rows = sets.join(lists, "eid", "left").withColumn("one", F.lit(0))
+
+    def resolve(pdf: pd.DataFrame) -> pd.DataFrame:
+        tokens = {e: frozenset(t) for e, t in zip(pdf["eid"], pdf["tokens"], strict=True)}
+        has = {e: set(b) if b is not None else set() for e, b in zip(pdf["eid"], pdf["blocks"], strict=True)}
+        inside: dict[str, set] = {}
+        for e, bs in has.items():
+            for b in bs:
+                inside.setdefault(b, set()).add(e)
+        label, version, met, made = {e: e for e in tokens}, dict.fromkeys(tokens, 0), set(), 0
+        queue = collections.deque(sorted(inside))
+        waiting = set(queue)
+        while queue:
+            block = queue.popleft()
+            waiting.discard(block)
+            todo = True
+            while todo:
+                todo = False
+                for x, y in itertools.combinations(sorted(inside[block]), 2):
+                    mark = (x, version[x], y, version[y])
+                    if mark in met:
+                        continue
+                    met.add(mark)
+                    made += 1
+                    if match(tokens[x], tokens[y]):
+                        tokens[x] |= tokens.pop(y)
+                        version[x] += 1
+                        for b in has[y]:
+                            inside[b].discard(y)
+                            inside[b].add(x)
+                        has[x] |= has.pop(y)
+                        for e, c in label.items():
+                            if c == y:
+                                label[e] = x
+                        back = sorted(b for b in has[x] if b not in waiting and b != block)
+                        queue.extend(back)
+                        waiting.update(back)
+                        todo = True
+                        break
+        return pd.DataFrame({"eid": list(label), "cluster_id": list(label.values()), "made": made})
+
+    out = cut(rows.groupBy("one").applyInPandas(resolve, "eid long, cluster_id long, made long"))
+    made = out.agg(F.max("made")).first()[0] or 0
+    return out.select("eid", "cluster_id"), made
+
+
 def blocking_graph(blocks: Blocks) -> DataFrame:
     """(left_id, right_id, shared, arcs): an edge for every pair with a common block."""
     pairs = expand_pairs(blocks).join(blocks.stats().select("block_id", "cardinality"), "block_id")
@@ -134,6 +204,49 @@ def weigh(blocks: Blocks, scheme: str) -> DataFrame:
     return edges.crossJoin(F.broadcast(n)).withColumn("weight", F.round(w, 9)).drop("lb", "rb", "ld", "rd", "nv")
 
 
+def weigh_all(blocks: Blocks) -> DataFrame:
+    """(left_id, right_id, scheme, weight): one graph, weighed by every scheme."""
+    if not blocks.redundancy_positive:
+        raise ValueError("edge weights need blocks in which more shared blocks mean more similarity")
+    right_side = 1 if blocks.two_sided else 0
+    edges = stage(blocking_graph(blocks), "edges")
+    nodes = blocks.members.groupBy("side", "eid").agg(F.count(F.lit(1)).alias("b"))
+    nodes = stage(nodes.join(_ends(edges, blocks.two_sided).groupBy("side", "eid").agg(F.count(F.lit(1)).alias("d")), ["side", "eid"]), "nodes")
+    e = edges.join(nodes.where("side = 0").select(F.col("eid").alias("left_id"), F.col("b").alias("lb"), F.col("d").alias("ld")), "left_id")
+    e = e.join(nodes.where(F.col("side") == right_side).select(F.col("eid").alias("right_id"), F.col("b").alias("rb"), F.col("d").alias("rd")), "right_id")
+    e = e.crossJoin(F.broadcast(blocks.members.agg(F.count_distinct("block_id").alias("nb")))).crossJoin(F.broadcast(nodes.agg(F.count(F.lit(1)).alias("nv"))))
+    js = F.col("shared") / (F.col("lb") + F.col("rb") - F.col("shared"))
+    weights = {
+        "ARCS": F.col("arcs"), "CBS": F.col("shared").cast("double"), "JS": F.round(js, 9),
+        "ECBS": F.round(F.col("shared") * F.log(F.col("nb") / F.col("lb")) * F.log(F.col("nb") / F.col("rb")), 9),
+        "EJS": F.round(js * F.log(F.col("nv") / F.col("ld")) * F.log(F.col("nv") / F.col("rd")), 9),
+    }
+    each = F.explode(F.array(*[F.struct(F.lit(s).alias("scheme"), w.alias("weight")) for s, w in weights.items()])).alias("w")
+    return stage(e.select("left_id", "right_id", each).select("left_id", "right_id", "w.scheme", "w.weight"), "weighed")
+
+
+def prune_all(weighed: DataFrame, blocks: Blocks) -> DataFrame:
+    """(left_id, right_id, scheme, algorithm) of the edges that each algorithm keeps under each scheme; as prune() does one by one."""
+    total, n = blocks.members.agg(F.count(F.lit(1)), F.count_distinct("side", "eid")).first()
+    k = max(1, (total or 0) // max(1, n) - 1)
+    order = (F.desc("weight"), "left_id", "right_id")
+    kept = {"CEP": weighed.withColumn("r", F.row_number().over(Window.partitionBy("scheme").orderBy(*order))).where(F.col("r") <= (total or 0) // 2)}
+    ends = _ends(weighed, blocks.two_sided)
+    node = Window.partitionBy("scheme", "side", "eid")
+    near = ends.withColumn("r", F.row_number().over(node.orderBy(*order))).where(F.col("r") <= k).groupBy("scheme", "left_id", "right_id").agg(F.count(F.lit(1)).alias("ends"))
+    kept |= {"CNP": near, "ReCNP": near.where("ends = 2")}
+    mean = weighed.groupBy("scheme").agg(F.round(F.avg("weight"), 9).alias("mean"))
+    kept["WEP"] = weighed.join(F.broadcast(mean), "scheme").where("weight >= mean")
+    means = ends.groupBy("scheme", "side", "eid").agg(F.round(F.avg("weight"), 9).alias("mean"))
+    above = ends.join(means, ["scheme", "side", "eid"]).where("weight >= mean").groupBy("scheme", "left_id", "right_id").agg(F.count(F.lit(1)).alias("ends"))
+    kept |= {"WNP": above, "ReWNP": above.where("ends = 2")}
+    out = None
+    for name, df in kept.items():
+        df = df.select("left_id", "right_id", "scheme", F.lit(name).alias("algorithm"))
+        out = df if out is None else out.unionByName(df)
+    return out
+
+
 def _ends(edges: DataFrame, two_sided: bool) -> DataFrame:
     right = F.lit(1 if two_sided else 0)
     return edges.select("*", F.explode(F.array(F.struct(F.lit(0).alias("side"), F.col("left_id").alias("eid")), F.struct(right.alias("side"), F.col("right_id").alias("eid")))).alias("end")).select("*", "end.side", "end.eid").drop("end")
@@ -163,21 +276,24 @@ def prune(edges: DataFrame, blocks: Blocks, algorithm: str) -> DataFrame:
     return e.where(above).select("left_id", "right_id", "weight")
 
 
-def top_edges(edges: DataFrame, k: int, sort_up_to: int = 1_000_000) -> DataFrame:
-    """The k heaviest edges. Large k: all above a cut-off; only the edges between two quantiles are sorted."""
-    order = (F.desc("weight"), "left_id", "right_id")
+def top_edges(edges: DataFrame, k: int, sort_up_to: int = 10_000) -> DataFrame:
+    """The k heaviest edges. Large k: all above a cut-off; of the edges between two quantiles, ties included, those of the first ranks."""
     n = edges.count()
     if k >= n:
         return edges
     if k <= sort_up_to:
-        return edges.orderBy(*order).limit(k)
+        return edges.orderBy(F.desc("weight"), "left_id", "right_id").limit(k)
     share = 1 - k / n
     low, high = edges.approxQuantile("weight", [max(0.0, share - 0.01), min(1.0, share + 0.01)], 0.002)
     above = edges.where(F.col("weight") > high)
+    band = edges.where(F.col("weight") <= high)
+    if edges.where(F.col("weight") >= low).count() >= k:
+        band = band.where(F.col("weight") >= low)
     rest = k - above.count()
-    if rest < 0 or edges.where(F.col("weight") >= low).count() < k:
-        return edges.orderBy(*order).limit(k)
-    return above.unionByName(edges.where((F.col("weight") >= low) & (F.col("weight") <= high)).orderBy(*order).limit(rest))
+    if rest < 0:
+        above, band, rest = edges.limit(0), edges, k
+    ranked = global_rank(band.withColumn("fall", -F.col("weight")), ["fall", "left_id", "right_id"]).where(F.col("rank") <= rest)
+    return above.unionByName(ranked.select(*edges.columns))
 
 
 def meta_block(blocks: Blocks, scheme: str = "CBS", algorithm: str = "WEP") -> DataFrame:

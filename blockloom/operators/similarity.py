@@ -1,35 +1,44 @@
-"""Set-similarity join with prefix and size filters."""
+"""Set-similarity join with prefix, position and size filters."""
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from blockloom.scratch import stage
+
+
+def coded(values: DataFrame, order: list[str]) -> DataFrame:
+    """values with code: unique numbers that rise with the columns `order`; made without a single-task window."""
+    return stage(values.orderBy(*order).withColumn("code", F.monotonically_increasing_id()), "codes")
+
 
 def set_similarity(keys: DataFrame, threshold: float, two_sided: bool = False, strict: bool = False) -> DataFrame:
     """(left_id, right_id, similarity) of entities whose key sets (side, eid, key) have Jaccard >= threshold (> where strict).
 
-    Lossless: keys are ordered rarest first, and a pair in question shares one
-    of the first n - ceil(threshold * n) + 1 keys of both; sizes must be within
-    the threshold of each other. A threshold of 0 asks for any shared key.
+    Lossless. Keys get numbers, rarest first, and an entity becomes one sorted array of the numbers of its
+    shared keys. A pair in question shares one of the first n - ceil(threshold * n) + 1 keys of both; where
+    they meet, what is left behind that key must still suffice for the overlap that their sizes ask for.
+    Overlaps are counted on the arrays. A threshold of 0 asks for any shared key.
     """
-    df = keys.groupBy("key").agg(F.count(F.lit(1)).alias("df"))
-    entity = Window.partitionBy("side", "eid")
-    k = keys.join(df.where("df > 1"), "key").withColumn("r", F.row_number().over(entity.orderBy("df", "key")))
-    sizes = keys.groupBy("side", "eid").agg(F.count(F.lit(1)).alias("n"))
-    k = k.join(sizes, ["side", "eid"])
+    df = keys.groupBy("key").agg(F.count(F.lit(1)).alias("df")).where("df > 1")
+    numbers = coded(df, ["df", "key"]).select("key", "code")
     # Keys of one entity only are the rarest: they fill the front of the prefix without making pairs.
-    alone = F.col("n") - F.count(F.lit(1)).over(entity)
-    prefix = k.withColumn("r", F.col("r") + alone).where(F.col("r") <= F.col("n") - F.ceil(F.col("n") * threshold - 1e-9) + 1)
+    sets = keys.join(numbers, "key", "left").groupBy("side", "eid").agg(F.count(F.lit(1)).alias("n"), F.sort_array(F.collect_list("code")).alias("codes"))
+    sets = stage(sets.where(F.size("codes") > 0).withColumn("alone", F.col("n") - F.size("codes")), "key_sets")
+    take = F.greatest(F.col("n") - F.ceil(F.col("n") * threshold - 1e-9) + 1 - F.col("alone"), F.lit(0)).cast("int")
+    prefix = sets.select("side", "eid", "n", "alone", F.posexplode(F.slice("codes", 1, take)).alias("at", "code"))
+    prefix = prefix.withColumn("behind", F.col("n") - F.col("alone") - F.col("at"))
     right_side = 1 if two_sided else 0
-    a = prefix.where("side = 0").select("key", F.col("eid").alias("left_id"), F.col("n").alias("ln"))
-    b = prefix.where(F.col("side") == right_side).select("key", F.col("eid").alias("right_id"), F.col("n").alias("rn"))
-    cand = a.join(b, "key")
+    a = prefix.where("side = 0").select("code", F.col("eid").alias("left_id"), F.col("n").alias("ln"), F.col("behind").alias("lb"))
+    b = prefix.where(F.col("side") == right_side).select("code", F.col("eid").alias("right_id"), F.col("n").alias("rn"), F.col("behind").alias("rb"))
+    cand = a.join(b, "code")
     if not two_sided:
         cand = cand.where("left_id < right_id")
-    cand = cand.where((F.least("ln", "rn") >= F.greatest("ln", "rn") * threshold - 1e-9)).select("left_id", "right_id", "ln", "rn").distinct()
-    left = keys.where("side = 0").select(F.col("eid").alias("left_id"), "key")
-    right = keys.where(F.col("side") == right_side).select(F.col("eid").alias("right_id"), "key")
-    met = cand.join(left, "left_id").join(right, ["right_id", "key"]).groupBy("left_id", "right_id", "ln", "rn").agg(F.count(F.lit(1)).alias("m"))
+    need = (F.col("ln") + F.col("rn")) * (threshold / (1 + threshold)) - 1e-9
+    cand = cand.where((F.least("ln", "rn") >= F.greatest("ln", "rn") * threshold - 1e-9) & (F.least("lb", "rb") >= need)).select("left_id", "right_id").distinct()
+    left = sets.where("side = 0").select(F.col("eid").alias("left_id"), F.col("n").alias("ln"), F.col("codes").alias("lc"))
+    right = sets.where(F.col("side") == right_side).select(F.col("eid").alias("right_id"), F.col("n").alias("rn"), F.col("codes").alias("rc"))
+    met = cand.join(left, "left_id").join(right, "right_id").withColumn("m", F.size(F.array_intersect("lc", "rc")))
     sim = met.select("left_id", "right_id", F.round(F.col("m") / (F.col("ln") + F.col("rn") - F.col("m")), 9).alias("similarity"))
     return sim.where(F.col("similarity") > threshold if strict else F.col("similarity") >= threshold)

@@ -19,6 +19,7 @@ from blockloom.sources.profiles import Profiles
 
 ONE_TASK = 200_000  # links of types that one task merges at once
 
+
 def token_links(keys: DataFrame, theta: float) -> DataFrame:
     """(a, b), a < b, of linked tokens."""
     df = keys.groupBy("key").agg(F.count(F.lit(1)).alias("n"))
@@ -66,7 +67,7 @@ def token_types(keys: DataFrame, theta: float, epsilon: float, overlap: str = "j
         return pd.DataFrame({"tokens": pd.Series([sorted(c) for c in maximal_cliques(graph, root)], dtype=object)})
 
     types = cut(among.groupBy("root").applyInPandas(cliques, "tokens array<string>").select(F.array_join("tokens", " ").alias("name"), "tokens"))
-    for _ in range(50):
+    while True:  # every round but the last merges types, so it ends
         each = types.select("name", F.size("tokens").alias("n"), F.explode("tokens").alias("t"))
         met = each.alias("x").join(each.alias("y"), F.col("x.t") == F.col("y.t")).where("x.name < y.name").groupBy(F.col("x.name").alias("p"), F.col("y.name").alias("q"), F.col("x.n").alias("np"), F.col("y.n").alias("nq")).agg(F.count(F.lit(1)).alias("m"))
         share = F.col("m") / (F.least("np", "nq") if overlap == "min" else F.col("np") + F.col("nq") - F.col("m"))

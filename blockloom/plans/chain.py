@@ -25,14 +25,14 @@ class TooManyComparisons(ValueError):
 
 @dataclass
 class Chain:
-    """build: profiles to blocks; clean: blocks to blocks; compare: blocks to pairs.
+    """build: profiles to blocks; clean: blocks (and their profiles) to blocks; compare: blocks to pairs.
 
     graph: compare weighs edges, so the blocks must be redundancy-positive.
     Before pairs are made their number is read from the block sizes and refused above max_comparisons.
     """
 
     build: Callable[[Profiles], B.Blocks]
-    clean: Callable[[B.Blocks], B.Blocks] | None = None
+    clean: Callable[[B.Blocks, Profiles], B.Blocks] | None = None
     compare: Callable[[B.Blocks], DataFrame] | None = None
     graph: bool = False
     max_comparisons: int = 10_000_000_000
@@ -46,7 +46,7 @@ class Chain:
             raise ValueError("graph pruning does not follow windows or canopies")
         out["build"] = b
         if self.clean and upto != "build":
-            b = self.clean(b)
+            b = self.clean(b, profiles)
             b = B.Blocks(stage(b.members, "cleaned"), b.two_sided, b.redundancy_positive)
             out["clean"] = b
         if self.compare and upto == "compare":
@@ -70,7 +70,7 @@ def _meta(scheme, algorithm):
 
 
 def _filter(r):
-    return lambda b: filter_blocks(b, r)
+    return lambda b, _: filter_blocks(b, r)
 
 
 #: The default configuration of each method.
@@ -89,4 +89,4 @@ DEFAULTS: dict[str, Chain] = {
     "typed": Chain(lambda p: typed_token_blocks(p, 0.20, 0.60)[0], None, _meta("CBS", "WEP"), True),
 }
 
-PURGED = Chain(B.token_blocks, lambda b: purge(b, 0.05), propagate)
+PURGED = Chain(B.token_blocks, lambda b, p: purge(b, 0.05, profiles=p), propagate)

@@ -164,7 +164,7 @@ QUERIES: dict[str, Query] = {
     **{f"blk_entwin_w{w}": (lambda s, d, w=w: members(B.entity_window_blocks(customers(s, d), w))) for w in (3, 4)},
     **{f"attr_sim_{m}": (lambda s, d, m=m: B.attribute_similarity(crossed(s, d), m).withColumn("sim", F.round("sim", 6))) for m in MODELS},
     **{f"blk_attr_{m}": (lambda s, d, m=m: members(B.attribute_cluster_blocks(crossed(s, d), m))) for m in MODELS},
-    "cln_purge_size": lambda s, d: members(purge(B.token_blocks(docs(s, d)), 0.05)),
+    "cln_purge_size": lambda s, d: members(purge(B.token_blocks(docs(s, d)), 0.05, profiles=docs(s, d))),
     "cln_purge_card": lambda s, d: members(purge(B.token_blocks(docs(s, d)), max_cardinality=100)),
     "cln_filter_r15": lambda s, d: members(filter_blocks(B.token_blocks(docs(s, d)), 0.15)),
     "cln_filter_r55": lambda s, d: members(filter_blocks(B.token_blocks(docs(s, d)), 0.55)),
@@ -219,7 +219,7 @@ def _oracles() -> dict[str, str]:
         **{f"blk_keywin_w{w}": st(O.CUSTOMERS).keys().blocks().windows("block_id", w).members() for w in (2, 3)},
         **{f"blk_entwin_w{w}": st(O.CUSTOMERS).keys().blocks().windows("block_id, eid, side", w).members() for w in (3, 4)},
         **{f"attr_sim_{m}": O.attribute_similarity(O.CROSSED, m, True) for m in MODELS},
-        "cln_purge_size": st(O.DOCS).keys().blocks().purged("size <= floor(0.05::DECIMAL(6,4) * (SELECT count(DISTINCT eid) FROM {m}))").members(),
+        "cln_purge_size": st(O.DOCS).keys().blocks().purged("size <= floor(0.05::DECIMAL(6,4) * (SELECT count(*) FROM documents WHERE trim(text) <> ''))").members(),
         "cln_purge_card": st(O.DOCS).keys().blocks().purged("cardinality <= 100").members(),
         "cln_filter_r15": st(O.DOCS).keys().blocks().filtered("0.15").members(),
         "cln_filter_r55": st(O.DOCS).keys().blocks().filtered("0.55").members(),

@@ -45,7 +45,7 @@ def test_example_chain(example):
     assert grouped(b) == {k: set(v) for k, v in EXAMPLE.items()}
     assert M.total_cardinality(b).first()[0] == 6 == M.exhaustive_cardinality(example).first()[0]
     assert pairs(C.propagate(b)) == pairs(C.propagate(b, "distinct")) == [(1, 3), (1, 4), (2, 4), (3, 4)]
-    assert "22nd" not in grouped(purge(b, 0.5))
+    assert "22nd" not in grouped(purge(b, 0.5, profiles=example))
     assert grouped(filter_blocks(b, 0.5)) == {"1413": {1, 3}}
     assert pairs(C.meta_block(b, "CBS", "WEP")) == [(1, 3)]
     assert pairs(C.meta_block(b, "JS", "WEP")) == [(1, 3), (2, 4)]
