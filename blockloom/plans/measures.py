@@ -8,7 +8,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from blockloom.operators.blocks import Blocks
+from blockloom.operators.blocks import Blocks, key_table
 from blockloom.operators.comparisons import expand_pairs, token_jaccard
 from blockloom.operators.components import components
 from blockloom.operators.similarity import set_similarity
@@ -129,9 +129,10 @@ def champion(rows: DataFrame, floor: float = SUFFICIENT) -> DataFrame:
 
 
 def describe_collection(profiles: Profiles, gold: DataFrame) -> DataFrame:
-    """entities, duplicates, names, pairs, mean_pairs, exhaustive of a collection."""
+    """entities, duplicates, names, pairs, mean_pairs, exhaustive and mean_token (characters of an entity's distinct tokens) of a collection."""
     v = profiles.values.agg(F.count_distinct("side", "eid").alias("entities"), F.count_distinct("attr").alias("names"), F.count(F.lit(1)).alias("pairs"))
     v = v.crossJoin(gold.agg(F.count(F.lit(1)).alias("duplicates"))).crossJoin(exhaustive_cardinality(profiles))
+    v = v.crossJoin(key_table(profiles).agg(F.round(F.avg(F.length("key")), 6).alias("mean_token")))
     return v.withColumn("mean_pairs", F.round(F.col("pairs") / F.col("entities"), 6))
 
 

@@ -34,6 +34,8 @@ def _columns(source: str, key: str, attrs: dict[str, str], side: int = 0) -> str
 CUSTOMERS = _columns("customer JOIN nation ON c_nationkey = n_nationkey", "c_custkey", {"c_name": "c_name", "c_mktsegment": "c_mktsegment", "n_name": "n_name", "c_acctbal": _MONEY.format("c_acctbal")})
 SUPPLIERS = _columns("supplier JOIN nation ON s_nationkey = n_nationkey", "s_suppkey", {"s_name": "s_name", "n_name": "n_name", "s_acctbal": _MONEY.format("s_acctbal")})
 TWO = "SELECT 0 AS side, item_id AS eid, 'text' AS attr, text AS value FROM benchmark UNION ALL SELECT 1, doc_id, 'text', text FROM documents"
+MIRRORED = f"{SUPPLIERS} UNION ALL " + _columns("supplier JOIN nation ON s_nationkey = n_nationkey", "s_suppkey + 1000000", {"s_name": "s_name", "n_name": "n_name"}, 1)
+LANGUAGES = "SELECT 0 AS side, item_id AS eid, 'text' AS attr, text AS value FROM benchmark UNION ALL SELECT 1, doc_id, coalesce(lang, 'none'), text FROM documents"
 CROSSED = f"{CUSTOMERS} UNION ALL SELECT 1, eid, attr, value FROM ({SUPPLIERS})"
 
 
@@ -102,6 +104,9 @@ class Steps:
         self.pairs().stats()
         return self.add("edges", f"SELECT left_id, right_id, count(*) AS shared, round(sum(1.0::DOUBLE / cardinality), 9) AS arcs FROM pairs JOIN s{self.n} USING (block_id) GROUP BY left_id, right_id")
 
+    def mirror_gold(self) -> Steps:
+        return self.add("gold", "SELECT s_suppkey AS left_id, s_suppkey + 1000000 AS right_id FROM supplier")
+
     def weights(self, scheme: str) -> Steps:
         self.graph()
         self.add("own", f"SELECT eid, side, count(*) AS b FROM {self.m} GROUP BY eid, side")
@@ -144,19 +149,67 @@ class Steps:
         return self.sql(f"SELECT block_id, CAST(side AS INTEGER) AS side, eid FROM {self.m}")
 
 
-def effect(s: Steps) -> str:
-    """Measures of the current members against gold."""
-    s.stats()
+def _detected(s: Steps, m: str) -> str:
     right = 1 if s.two else 0
+    return (f"(SELECT count(*) FROM (SELECT DISTINCT g.left_id, g.right_id FROM gold g JOIN {m} a ON a.side = 0 AND a.eid = g.left_id "
+            f"JOIN {m} b ON b.side = {right} AND b.eid = g.right_id AND a.block_id = b.block_id))")
+
+
+def _ratios(s: Steps, comparisons: str, detected: str) -> str:
     every = "count(*) FILTER (WHERE side = 0) * count(*) FILTER (WHERE side = 1)" if s.two else "count(*) * (count(*) - 1) // 2"
-    s.add("tot", f"""SELECT (SELECT CAST(coalesce(sum(cardinality), 0) AS BIGINT) FROM s{s.n}) AS comparisons, (SELECT count(*) FROM gold) AS gold,
-        (SELECT count(*) FROM (SELECT DISTINCT g.left_id, g.right_id FROM gold g JOIN {s.m} a ON a.side = 0 AND a.eid = g.left_id JOIN {s.m} b ON b.side = {right} AND b.eid = g.right_id AND a.block_id = b.block_id)) AS detected,
+    s.add("tot", f"""SELECT {comparisons} AS comparisons, (SELECT count(*) FROM gold) AS gold, {detected} AS detected,
         (SELECT count(*) FROM (SELECT DISTINCT side, eid FROM v)) AS n, (SELECT {every} FROM (SELECT DISTINCT side, eid FROM v)) AS exhaustive""")
     s.add("ratios", "SELECT *, round(coalesce(detected::DOUBLE / nullif(gold, 0), 0), 6) AS pc, round(coalesce(detected::DOUBLE / nullif(comparisons, 0), 0), 6) AS pq, round(1 - coalesce(comparisons::DOUBLE / nullif(exhaustive, 0), 0), 6) AS rr FROM tot")
     return s.sql("SELECT comparisons, gold, detected, n, exhaustive, pc, pq, rr, round(rr * pc, 6) AS alpha, pc > 0.8 AS sufficient FROM ratios")
 
 
+def _total(s: Steps) -> str:
+    return f"(SELECT CAST(coalesce(sum(cardinality), 0) AS BIGINT) FROM s{s.n})"
+
+
+def effect(s: Steps) -> str:
+    """Measures of the current members against gold."""
+    s.stats()
+    return _ratios(s, _total(s), _detected(s, s.m))
+
+
+def effect_of_pairs(s: Steps, select: str) -> str:
+    """Measures of pairs, given as a SELECT over the steps so far."""
+    s.add("found", select)
+    return _ratios(s, "(SELECT count(*) FROM found)", "(SELECT count(*) FROM found f JOIN gold g ON f.left_id = g.left_id AND f.right_id = g.right_id)")
+
+
+def between(s: Steps, before: str) -> str:
+    """Measures of one stage: the members `before` and the current ones."""
+    s.add("old", f"SELECT block_id, {s.card()} AS cardinality FROM {before} GROUP BY block_id").add("new", f"SELECT block_id, {s.card()} AS cardinality FROM {s.m} GROUP BY block_id")
+    s.add("tot", f"SELECT (SELECT CAST(sum(cardinality) AS BIGINT) FROM new) AS after, (SELECT CAST(sum(cardinality) AS BIGINT) FROM old) AS before, {_detected(s, before)} AS had, {_detected(s, s.m)} AS has")
+    return s.sql("SELECT *, round(rr * pc, 6) AS alpha FROM (SELECT *, round(1 - after::DOUBLE / before, 6) AS rr, round(has::DOUBLE / had, 6) AS pc FROM tot)")
+
+
+def point(s: Steps, **names) -> str:
+    """(names..., comparisons, detected) of the current members."""
+    s.stats()
+    return s.sql(f"SELECT {''.join(f'{v} AS {k}, ' for k, v in names.items())}{_total(s)} AS comparisons, {_detected(s, s.m)} AS detected")
+
+
+def size_curve(s: Steps, extract, top: int) -> str:
+    """(size_max, comparisons, detected) of blocks of at most size_max entities, for keys that extract makes of tokens; one collection."""
+    s.add("toks", f"SELECT DISTINCT side, eid, tok FROM (SELECT side, eid, unnest({tokens('value')}) AS tok FROM v)").add("parts", f"SELECT DISTINCT eid, key FROM (SELECT eid, unnest({extract('tok')}) AS key FROM toks)")
+    s.add("sizes", "SELECT key, count(*) AS n FROM parts GROUP BY key HAVING count(*) > 1")
+    s.add("need", "SELECT left_id, right_id, min(n) AS n FROM gold JOIN parts a ON a.eid = left_id JOIN parts b ON b.eid = right_id AND a.key = b.key JOIN sizes ON sizes.key = a.key GROUP BY left_id, right_id")
+    return s.sql(f"SELECT x AS size_max, (SELECT CAST(coalesce(sum(n * (n - 1) // 2), 0) AS BIGINT) FROM sizes WHERE n <= x) AS comparisons, (SELECT count(*) FROM need WHERE n <= x) AS detected FROM (SELECT CAST(unnest(range(2, {top + 1})) AS INTEGER) AS x)")
+
+
+def union(selects: list[str]) -> str:
+    return " UNION ALL ".join(f"SELECT * FROM ({x})" for x in selects)
+
+
 def attribute_similarity(profiles: str, model: str, two_sided: bool = False) -> str:
+    s, select = _similarity(profiles, model, two_sided, 6)
+    return s.sql(select)
+
+
+def _similarity(profiles: str, model: str, two_sided: bool, places: int) -> tuple[Steps, str]:
     n, graph, chars = int(model[1]), model.endswith("GG"), model[0] == "C"
     units = "list_filter(string_split(lower(value), ''), lambda c: c <> '')" if chars else f"list_filter(string_split_regex(lower(value), '{SPLIT}'), lambda t: t <> '')"
     grams = f"list_transform(range(1, greatest(len(u) - {n} + 1, 1) + 1), lambda i: array_to_string(u[i:i + {n - 1}], '{'' if chars else ' '}'))"
@@ -167,11 +220,33 @@ def attribute_similarity(profiles: str, model: str, two_sided: bool = False) ->
         s.add("f", f"SELECT side, attr, gram, count(*)::DOUBLE / c AS weight FROM (SELECT side, attr, unnest({edges}) AS gram FROM gr) JOIN nv USING (side, attr) GROUP BY side, attr, gram, c")
     else:
         s.add("f", "SELECT side, attr, gram, count(*)::DOUBLE AS weight FROM (SELECT side, attr, unnest(g) AS gram FROM gr) GROUP BY side, attr, gram")
-    s.add("own", "SELECT side, attr, count(*) AS n, sqrt(sum(weight * weight)) AS norm FROM f GROUP BY side, attr")
+    s.add("gram_own", "SELECT side, attr, count(*) AS n, sqrt(sum(weight * weight)) AS norm FROM f GROUP BY side, attr")
     sim = "sum(least(a.weight, b.weight) / greatest(a.weight, b.weight)) / greatest(x.n, y.n)" if graph else "count(*)::DOUBLE / (x.n + y.n - count(*))" if chars else "sum(a.weight * b.weight) / (x.norm * y.norm)"
     apart = "a.side <> b.side" if two_sided else "a.attr <> b.attr"
-    return s.sql(f"""SELECT CAST(a.side AS INTEGER) AS side1, a.attr AS attr1, CAST(b.side AS INTEGER) AS side2, b.attr AS attr2, round({sim}, 6) AS sim FROM f a JOIN f b ON a.gram = b.gram AND {apart}
-        JOIN own x ON x.side = a.side AND x.attr = a.attr JOIN own y ON y.side = b.side AND y.attr = b.attr GROUP BY a.side, a.attr, b.side, b.attr, x.n, y.n, x.norm, y.norm""")
+    return s, (f"""SELECT CAST(a.side AS INTEGER) AS side1, a.attr AS attr1, CAST(b.side AS INTEGER) AS side2, b.attr AS attr2, round({sim}, {places}) AS sim FROM f a JOIN f b ON a.gram = b.gram AND {apart}
+        JOIN gram_own x ON x.side = a.side AND x.attr = a.attr JOIN gram_own y ON y.side = b.side AND y.attr = b.attr GROUP BY a.side, a.attr, b.side, b.attr, x.n, y.n, x.norm, y.norm""")
+
+
+def attribute_blocks(profiles: str, model: str, two_sided: bool = False) -> Steps:
+    """Token blocks within clusters of names: each name with its most similar one, closed; the rest together."""
+    s, select = _similarity(profiles, model, two_sided, 9)
+    s.add("sims", select).add("best", "SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY side1, attr1 ORDER BY sim DESC, attr2, side2) AS r FROM sims) WHERE r = 1")
+    s.add("names", "SELECT side, attr, dense_rank() OVER (ORDER BY attr, side) AS id FROM (SELECT DISTINCT side, attr FROM v)")
+    s.add("link", "SELECT x.id AS a, y.id AS b FROM best JOIN names x ON x.side = side1 AND x.attr = attr1 JOIN names y ON y.side = side2 AND y.attr = attr2")
+    s.add("both_ways", "SELECT a, b FROM link UNION SELECT b, a FROM link").add("reach", "SELECT a, b FROM both_ways UNION SELECT reach.a, both_ways.b FROM reach JOIN both_ways ON reach.b = both_ways.a")
+    s.add("comp", "SELECT a AS id, least(a, min(b)) AS least_id FROM reach GROUP BY a")
+    s.add("clusters", "SELECT n.side, n.attr, coalesce(l.attr || '#' || l.side, '~') AS cluster FROM names n LEFT JOIN comp ON comp.id = n.id LEFT JOIN names l ON l.id = comp.least_id")
+    s.add("keys", f"SELECT DISTINCT side, eid, cluster || '|' || tok AS key FROM (SELECT side, eid, attr, unnest({tokens('value')}) AS tok FROM v) JOIN clusters USING (side, attr)")
+    return s.blocks()
+
+
+def canopies(profiles: str, q: int, w1: str, w2: str, seed: int = 42) -> str:
+    """Canopies of two collections: members of side 1 leave at the earliest close seed of side 0."""
+    s = Steps(profiles, True).keys(lambda t: qgrams(t, q)).add("n_keys", "SELECT side, eid, count(*) AS n FROM keys GROUP BY side, eid")
+    s.add("near", f"""SELECT a.eid AS s, b.eid AS e, round(count(*)::DOUBLE / (x.n + y.n - count(*)), 9) AS sim, md5('{seed}:' || a.eid) || printf('%020d', a.eid) AS sp FROM keys a JOIN keys b ON a.key = b.key AND a.side = 0 AND b.side = 1
+        JOIN n_keys x ON x.side = 0 AND x.eid = a.eid JOIN n_keys y ON y.side = 1 AND y.eid = b.eid GROUP BY a.eid, b.eid, x.n, y.n HAVING round(count(*)::DOUBLE / (x.n + y.n - count(*)), 9) > {w1}""")
+    s.add("leaves", f"SELECT e, min(sp) AS until FROM near WHERE sim > {w2} GROUP BY e").add("held", "SELECT s, near.e FROM near LEFT JOIN leaves ON near.e = leaves.e WHERE until IS NULL OR until >= sp")
+    return s.sql("SELECT CAST(s AS VARCHAR) AS block_id, 1 AS side, e AS eid FROM held UNION ALL SELECT DISTINCT CAST(s AS VARCHAR), 0, s FROM held")
 
 
 def combinations(q: int, threshold: str):

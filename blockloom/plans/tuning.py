@@ -8,7 +8,8 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from blockloom.operators.blocks import Blocks
-from blockloom.operators.comparisons import PRUNINGS, SCHEMES
+from blockloom.operators.comparisons import PRUNINGS, SCHEMES, prune_all, weigh_all
+from blockloom.sources.profiles import Profiles
 
 _TWENTIETHS = [round(0.05 * i, 2) for i in range(1, 20)]
 
@@ -80,6 +81,49 @@ def filter_curve(blocks: Blocks, gold: DataFrame, ratios: list[float] | None = N
     return out.select(F.col("ratio").cast("double").alias("ratio"), F.coalesce("comparisons", F.lit(0)).cast("long").alias("comparisons"), F.coalesce("detected", F.lit(0)).cast("long").alias("detected"))
 
 
+def purge_curve(blocks: Blocks, gold: DataFrame, profiles: Profiles, ratios: list[float] | None = None) -> DataFrame:
+    """(ratio, comparisons, detected) for every purge ratio, from the curve of block sizes."""
+    n = profiles.entities().count()
+    limits = {r: int(Decimal(str(r)) * n) for r in ratios or _TWENTIETHS}
+    curve = size_curve(blocks, gold, sorted(set(limits.values())))
+    at = curve.sparkSession.createDataFrame([(r, x) for r, x in limits.items()], "ratio double, size_max int")
+    return curve.join(F.broadcast(at), "size_max").select("ratio", "comparisons", "detected")
+
+
+def window_curve(ranked: DataFrame, gold: DataFrame, two_sided: bool, widths: list[int] | None = None) -> DataFrame:
+    """(w, comparisons, detected) of windows of every width over ranked (side, eid, rank), from one pass.
+
+    A window has an entity through its first place in it: a place counts for the window starts behind the
+    entity's place before. Starts and ends of these stretches give the number of entities of each window.
+    A gold pair is found from the least distance of its places on.
+    """
+    spark = ranked.sparkSession
+    grid_ = F.broadcast(spark.createDataFrame([(int(w),) for w in widths or range(2, 101)], "w int"))
+    before = F.coalesce(F.lag("rank").over(Window.partitionBy("side", "eid").orderBy("rank")), F.lit(0))
+    places = ranked.select("side", "eid", "rank").distinct().withColumn("before", before)
+    n = ranked.agg(F.coalesce(F.max("rank"), F.lit(0)).alias("n"))
+    e = places.crossJoin(F.broadcast(n)).crossJoin(grid_).withColumn("last", F.greatest(F.lit(1), F.col("n") - F.col("w") + 1))
+    e = e.withColumns({"low": F.greatest("before", F.col("rank") - F.col("w")) + 1, "high": F.least("rank", "last")}).where("low <= high")
+    ends = F.explode(F.array(F.struct(F.col("low").alias("at"), F.lit(1).alias("d")), F.struct((F.col("high") + 1).alias("at"), F.lit(-1).alias("d")))).alias("x")
+    steps = e.select("w", "side", ends).groupBy("w", "x.at").agg(F.sum(F.when(F.col("side") == 0, F.col("x.d")).otherwise(0)).alias("d0"), F.sum(F.when(F.col("side") == 1, F.col("x.d")).otherwise(0)).alias("d1"))
+    upto = Window.partitionBy("w").orderBy("at")
+    runs = steps.select("w", F.sum("d0").over(upto).alias("n0"), F.sum("d1").over(upto).alias("n1"), (F.lead("at").over(upto) - F.col("at")).alias("times"))
+    card = F.col("n0") * F.col("n1") if two_sided else F.expr("n0 * (n0 - 1) div 2")
+    counts = runs.where("times is not null").groupBy("w").agg(F.sum(card * F.col("times")).cast("long").alias("comparisons"))
+    a = gold.join(ranked.where("side = 0").select(F.col("eid").alias("left_id"), F.col("rank").alias("a")), "left_id")
+    b = ranked.where(F.col("side") == int(two_sided)).select(F.col("eid").alias("right_id"), F.col("rank").alias("b"))
+    need = a.join(b, "right_id").groupBy("left_id", "right_id").agg(F.min(F.abs(F.col("a") - F.col("b"))).alias("apart")).groupBy("apart").agg(F.count(F.lit(1)).alias("d"))
+    found = grid_.join(need, F.col("apart") < F.col("w")).groupBy("w").agg(F.sum("d").alias("detected"))
+    return grid_.join(counts, "w", "left").join(found, "w", "left").select("w", F.coalesce("comparisons", F.lit(0)).cast("long").alias("comparisons"), F.coalesce("detected", F.lit(0)).cast("long").alias("detected"))
+
+
+def pruning_curve(blocks: Blocks, gold: DataFrame) -> DataFrame:
+    """(scheme, algorithm, comparisons, detected) of all thirty graph prunings, from one graph."""
+    weighed = weigh_all(blocks)
+    kept = prune_all(weighed, blocks).join(gold.withColumn("g", F.lit(1)), ["left_id", "right_id"], "left")
+    return kept.groupBy("scheme", "algorithm").agg(F.count(F.lit(1)).alias("comparisons"), F.count("g").alias("detected"))
+
+
 def with_alpha(curve: DataFrame, before: int, found_before: int) -> DataFrame:
     """The curve with rr, pc and alpha against what entered the stage."""
     rr = 1 - F.col("comparisons") / F.lit(float(max(1, before)))

@@ -109,6 +109,13 @@ def hetero(spark: SparkSession, sf_dir: str):
     return P.two_collections(lines.join(left, "eid", "left_semi"), lines.join(right, "eid", "left_semi")), gold
 
 
+def mirrored(spark: SparkSession, sf_dir: str):
+    """Two collections of suppliers, the second under other ids and without balances; gold: the same supplier."""
+    s = table(spark, sf_dir, "supplier").join(table(spark, sf_dir, "nation"), F.col("s_nationkey") == F.col("n_nationkey")).withColumn("other", F.col("s_suppkey") + 1_000_000)
+    p = P.two_collections(P.from_columns(s, "s_suppkey", ["s_name", "n_name", "s_acctbal"]), P.from_columns(s, "other", ["s_name", "n_name"]))
+    return p, s.select(F.col("s_suppkey").alias("left_id"), F.col("other").alias("right_id"))
+
+
 def scale(spark: SparkSession, sf_dir: str, n: int):
     """About n profiles of twelve attributes, 40 % of them noisy copies, at most 9 per original."""
     c = customers(spark, sf_dir).join(table(spark, sf_dir, "region"), F.col("n_regionkey") == F.col("r_regionkey"))
