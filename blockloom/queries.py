@@ -127,7 +127,7 @@ def held(name: str, make: Query) -> Query:
 
 methods = held("methods", lambda s, d: X.compare(s, d, ("sparse",)))
 configurations = held("configurations", lambda s, d: X.configurations(s, d, ("sparse",)))
-scales = held("scales", lambda s, d: X.scale(s, d, (1000, 5000), budget_s=30))
+scales = held("scales", lambda s, d: X.scale(s, d, (1000, 3000), budget_s=15))
 
 
 def _in_sequence(spark, d):
@@ -344,7 +344,7 @@ def _oracles() -> dict[str, str]:
         "base_all_pairs": "SELECT a.s_suppkey AS left_id, b.s_suppkey AS right_id FROM supplier a JOIN supplier b ON a.s_suppkey < b.s_suppkey",
         "gold_near_copy": st(O.DOCS).keys().gold_near().sql("SELECT left_id, right_id FROM gold"),
         "msr_effect_token": O.effect(st(O.DOCS).keys().blocks().gold_near()),
-    "msr_effect_filter": O.effect(st(O.DOCS).keys().blocks().filtered("0.15").gold_near()),
+        "msr_effect_filter": O.effect(st(O.DOCS).keys().blocks().filtered("0.15").gold_near()),
         "msr_block_stats": st(O.DOCS).keys().blocks().stats().sql("SELECT block_id, n0, n1, size, cardinality FROM s1"),
         "msr_profile": st(O.DOCS).keys().gold_near().sql("SELECT count(DISTINCT eid) AS entities, count(DISTINCT attr) AS names, count(*) AS pairs, (SELECT count(*) FROM gold) AS duplicates, count(DISTINCT eid) * (count(DISTINCT eid) - 1) // 2 AS exhaustive, round(count(*)::DOUBLE / count(DISTINCT eid), 6) AS mean_pairs, (SELECT round(avg(length(key)), 6) FROM keys) AS mean_token FROM v"),
     }
