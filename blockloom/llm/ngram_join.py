@@ -37,10 +37,10 @@ from blockloom.operators.components import components
 from blockloom.scratch import stage
 
 WIDTH, PERCENT = 5, 75
-COMMON_LOCAL = 4
-COMMON_MAX = 500_000
+#: A task names the shingles that so many unlike documents of a window have; those named for so many documents in all, the commonest first, are listed.
+COMMON_LOCAL, COMMON_LEAST, COMMON_MAX = 2, 8, 500_000
 WINDOW_BYTES = 16 << 20
-LONG_LIST = 512
+LONG_LIST = 96
 TILE = 2048
 TILE_GRAMS = 2_000_000
 PIVOTS = 4
@@ -404,7 +404,7 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     slim = _slim(docs, id_col, text_col)
     first = stage(slim.mapInArrow(_first_pass(width), "kind byte, a long, b long, c long, d long"), "shingle_sets")
     sets = first.where("kind = 0").select(F.col("a").alias("id"), F.col("b").alias("n"), F.col("c").alias("p"), F.col("d").alias("q"))
-    most = first.where("kind = 1").groupBy("a").agg(F.sum("b").alias("times")).orderBy(F.desc("times"), "a").limit(COMMON_MAX)
+    most = first.where("kind = 1").groupBy("a").agg(F.sum("b").alias("times")).where(F.col("times") >= COMMON_LEAST).orderBy(F.desc("times"), "a").limit(COMMON_MAX)
     common = np.sort(most.select("a").toPandas()["a"].to_numpy(np.int64).view(np.uint64))
     entries = sets.agg(F.sum(F.col("n") * (100 - percent) / 100 + 1)).first()[0] or 0
     blocks = max(4, int(-(-entries // BLOCK_ENTRIES)))
