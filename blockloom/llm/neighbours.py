@@ -68,11 +68,15 @@ class Tables:
             for i in range(self.k):
                 edge = (low[i] + np.arange(span[i])) * self.width
                 gap.append(np.maximum(0, np.maximum(edge - p[:, i, None], p[:, i, None] - edge - self.width)) ** 2)
-            # Of each occupied cell the squared distance: the order of visits.
-            rank = np.argsort(np.concatenate(gap, axis=1).astype(np.float32) @ hot.T, axis=1)
+            # Of each occupied cell the squared distance: the order of visits. A cell has a vector at least, so `limit` cells suffice.
+            far = np.concatenate(gap, axis=1).astype(np.float32) @ hot.T
+            limit = max(share * n, least)
+            first = min(int(np.ceil(limit)), far.shape[1])
+            rank = np.argpartition(far, first - 1, axis=1)[:, :first]
+            rank = np.take_along_axis(rank, np.argsort(np.take_along_axis(far, rank, axis=1), axis=1), axis=1)
             before = np.cumsum(size[rank], axis=1) - size[rank]
-            visit = np.zeros(rank.shape, bool)
-            np.put_along_axis(visit, rank, before < max(share * n, least), axis=1)
+            visit = np.zeros(far.shape, bool)
+            np.put_along_axis(visit, rank, before < limit, axis=1)
             out[:, order] |= np.repeat(visit, size, axis=1)
         return out
 
@@ -88,10 +92,10 @@ def search_shard(ids: np.ndarray, x: np.ndarray, query_ids: np.ndarray, queries:
         met &= ids[None, :] != query_ids[lo : lo + QUERY_SLAB, None]
         for j in range(len(slab)):
             cand = np.flatnonzero(met[j])
+            if len(cand) > k:  # singles first, with room for their error; what is left is ranked by doubles
+                rough = tables.x[cand] @ unit[j]
+                cand = cand[rough >= np.partition(rough, len(cand) - k)[len(cand) - k] - np.float32(1e-5)]
             exact = (x[cand] * slab[j]).sum(axis=1)
-            if len(cand) > k:
-                near = np.flatnonzero(exact >= np.partition(exact, len(cand) - k)[len(cand) - k])
-                cand, exact = cand[near], exact[near]
             best = np.lexsort((ids[cand], -exact))[:k]
             found.append((ids[cand[best]], exact[best]))
     return found
