@@ -197,16 +197,23 @@ def best_default(rows: DataFrame, method: str) -> DataFrame:
     return T.default(rows.where(F.col("method") == method), "params")
 
 
-def compare(spark: SparkSession, sf_dir: str, workloads=("sparse",), names=tuple(DEFAULTS), budget_s: float = 600) -> DataFrame:
-    """One measure row per workload, method and stage of the default chains; a chain over its budget gives a row without measures."""
-    frames = []
-    for w in workloads:
-        p, gold = W.WORKLOADS[w](spark, sf_dir)
-        for n in names:
-            try:
-                frames.append(within(spark, budget_s, lambda p=p, gold=gold, n=n, w=w: cut(DEFAULTS[n].measure(p, gold, n, w))).withColumn("status", F.lit("ok")))
-            except Exceeded:
-                frames.append(spark.createDataFrame([(w, n, "exceeded")], "workload string, method string, status string"))
+def compare(spark: SparkSession, sf_dir: str, workloads=("sparse",), names=tuple(DEFAULTS), budget_s: float = 600, at_once: int = 1) -> DataFrame:
+    """One measure row per workload, method and stage of the default chains; a chain over its budget gives a row without measures.
+
+    at_once chains share the cluster, so a budget is one of time under that load.
+    """
+    inputs = {w: W.WORKLOADS[w](spark, sf_dir) for w in workloads}
+
+    def run(job):
+        w, n = job
+        p, gold = inputs[w]
+        try:
+            return within(spark, budget_s, lambda: cut(DEFAULTS[n].measure(p, gold, n, w))).withColumn("status", F.lit("ok"))
+        except Exceeded:
+            return spark.createDataFrame([(w, n, "exceeded")], "workload string, method string, status string")
+
+    with ThreadPoolExecutor(at_once) as pool:
+        frames = list(pool.map(run, [(w, n) for w in workloads for n in names]))
     return stage(reduce(lambda a, b: a.unionByName(b, allowMissingColumns=True), frames), "methods")
 
 

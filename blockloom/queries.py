@@ -126,6 +126,8 @@ def held(name: str, make: Query) -> Query:
 
 
 methods = held("methods", lambda s, d: X.compare(s, d, ("sparse",)))
+methods_short = held("methods_short", lambda s, d: X.compare(s, d, ("short",), budget_s=45, at_once=6))
+methods_heavy = held("methods_heavy", lambda s, d: X.compare(s, d, ("heavy",), budget_s=45, at_once=6))
 configurations = held("configurations", lambda s, d: X.configurations(s, d, ("sparse",)))
 scales = held("scales", lambda s, d: X.scale(s, d, (1000, 3000), budget_s=15))
 
@@ -243,6 +245,8 @@ QUERIES: dict[str, Query] = {
     "msr_between": lambda s, d: M.effect_between(B.token_blocks(docs(s, d)), filtered_docs(s, d), cut(M.near_copies(B.key_table(docs(s, d))))),
     "msr_profile": lambda s, d: M.describe_collection(docs(s, d), cut(M.near_copies(B.key_table(docs(s, d))))),
     "exp_methods": methods,
+    "exp_methods_short": methods_short,
+    "exp_methods_heavy": methods_heavy,
     "exp_stage_delta": lambda s, d: M.stage_delta(methods(s, d).where("status = 'ok'")),
     "exp_champions": lambda s, d: M.champion(methods(s, d).where("stage = 'compare' and status = 'ok'")),
     "exp_configurations": configurations,

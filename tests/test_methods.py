@@ -171,3 +171,13 @@ def test_best_is_never_below_default_and_budgets_end_runs(spark):
         X.within(spark, 0.5, lambda: spark.range(10**12).selectExpr("sum(sqrt(id) * hash(id))").first())
     with pytest.raises(ZeroDivisionError):
         X.within(spark, 10, lambda: 1 / 0)
+
+
+def test_chains_at_once_give_the_rows_of_one_after_another(spark):
+    names = ("token", "suffix", "keywindow")
+    one, many = (X.compare(spark, SMALL, ("sparse",), names, at_once=k) for k in (1, 3))
+    assert one.count() > 3 and one.columns == many.columns
+    rows = lambda df: sorted(map(repr, df.select("workload", "method", "stage", "comparisons", "detected", "pc", "status").collect()))
+    assert rows(one) == rows(many)
+    late = X.compare(spark, SMALL, ("sparse",), names, budget_s=0.01, at_once=3).collect()
+    assert sorted((r["method"], r["status"]) for r in late) == [(n, "exceeded") for n in sorted(names)]
