@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from blockloom.operators.blocks import Blocks
 from blockloom.operators.comparisons import PRUNINGS, SCHEMES, prune_all, weigh_all
+from blockloom.plans.measures import common_blocks
 from blockloom.sources.profiles import Profiles
 
 _TWENTIETHS = [round(0.05 * i, 2) for i in range(1, 20)]
@@ -54,9 +55,7 @@ def size_curve(blocks: Blocks, gold: DataFrame, limits: list[int]) -> DataFrame:
     at = spark.createDataFrame([(int(x),) for x in limits], "size_max int")
     by_size = stats.groupBy("size").agg(F.sum("cardinality").alias("c"))
     m = blocks.members.join(stats.select("block_id", "size"), "block_id")
-    a = gold.join(m.where("side = 0").select(F.col("eid").alias("left_id"), "block_id", "size"), "left_id")
-    b = m.where(F.col("side") == int(blocks.two_sided)).select(F.col("eid").alias("right_id"), "block_id")
-    found = a.join(b, ["right_id", "block_id"]).groupBy("left_id", "right_id").agg(F.min("size").alias("size")).groupBy("size").agg(F.count(F.lit(1)).alias("d"))
+    found = common_blocks(m, gold, blocks.two_sided, "size").groupBy(F.col("least").alias("size")).agg(F.count(F.lit(1)).alias("d"))
     # One row per size on one side, the grid on the other.
     both = by_size.join(found, "size", "full_outer").select("size", F.coalesce("c", F.lit(0)).alias("c"), F.coalesce("d", F.lit(0)).alias("d"))
     return F.broadcast(at).join(both, F.col("size") <= F.col("size_max"), "left").groupBy("size_max").agg(F.coalesce(F.sum("c"), F.lit(0)).cast("long").alias("comparisons"), F.coalesce(F.sum("d"), F.lit(0)).cast("long").alias("detected"))
