@@ -7,6 +7,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from blockloom.operators import blocks as B
+from blockloom.operators import canopies
 from blockloom.operators import comparisons as C
 from blockloom.operators.cleaning import filter_blocks
 from blockloom.plans import measures as M
@@ -43,3 +44,23 @@ def test_chain_measures_without_pairs(spark, two):
         return
     none = P.one_collection(values(spark, {1: "a", 2: "b"}))
     assert DEFAULTS["token"].measure(none, gold).where("stage = 'compare'").first()["comparisons"] == 0
+
+
+@pytest.mark.parametrize("two", [False, True])
+def test_canopies_make_no_pairs(spark, two, monkeypatch):
+    """Drawn by one task the blocks equal those of pairs, with many equal entities and ties; and no pairs are made."""
+    p = P.two_collections(values(spark, draw(3, 40, 6)), values(spark, draw(4, 40, 6))) if two else P.one_collection(values(spark, draw(3, 60, 6)))
+    kinds = (lambda **k: canopies.canopy_blocks(p, 2, 0.5, 0.8, **k), lambda **k: canopies.nearest_canopy_blocks(p, 3, 5, 2, **k))
+    rows = lambda b: sorted(map(tuple, b.members.select("block_id", "side", "eid").collect()))
+    pairs = [rows(f(walk_up_to=0)) for f in kinds]
+    monkeypatch.setattr(canopies, "set_similarity", None)
+    blocks = [f() for f in kinds]
+    assert [rows(b) for b in blocks] == pairs and all(pairs)
+    assert [C.count_distinct(b) for b in blocks] == [C.propagate(b, "distinct").count() for b in blocks]
+
+
+def test_canopies_of_nothing(spark):
+    p = P.one_collection(values(spark, {1: "..."}))
+    for f in (canopies.canopy_blocks, canopies.nearest_canopy_blocks):
+        b = f(p)
+        assert b.members.count() == 0 == C.count_distinct(b)
