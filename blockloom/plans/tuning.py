@@ -8,7 +8,8 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from blockloom.operators.blocks import Blocks
-from blockloom.operators.comparisons import PRUNINGS, SCHEMES, prune_all, weigh_all
+from blockloom.operators.comparisons import PRUNINGS, SCHEMES
+from blockloom.operators.kinds import pruning_counts
 from blockloom.plans.measures import common_blocks
 from blockloom.sources.profiles import Profiles
 
@@ -117,10 +118,9 @@ def window_curve(ranked: DataFrame, gold: DataFrame, two_sided: bool, widths: li
 
 
 def pruning_curve(blocks: Blocks, gold: DataFrame) -> DataFrame:
-    """(scheme, algorithm, comparisons, detected) of all thirty graph prunings, from one graph."""
-    weighed = weigh_all(blocks)
-    kept = prune_all(weighed, blocks).join(gold.withColumn("g", F.lit(1)), ["left_id", "right_id"], "left")
-    return kept.groupBy("scheme", "algorithm").agg(F.count(F.lit(1)).alias("comparisons"), F.count("g").alias("detected"))
+    """(scheme, algorithm, comparisons, detected) of all thirty graph prunings, from one graph of kinds of entities."""
+    counts = pruning_counts(blocks, gold)
+    return gold.sparkSession.createDataFrame([(*k, *v) for k, v in counts.items()], "scheme string, algorithm string, comparisons long, detected long")
 
 
 def with_alpha(curve: DataFrame, before: int, found_before: int) -> DataFrame:
