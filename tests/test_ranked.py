@@ -1,5 +1,7 @@
 """Ranked token sets and what is made of them in tiles, against blocks and pairs one by one."""
 
+from dataclasses import replace
+
 import pytest
 from pyspark.sql import functions as F
 from test_large import draw, values
@@ -9,6 +11,8 @@ from blockloom.operators import blocks as B
 from blockloom.operators import comparisons as C
 from blockloom.operators import ranked as R
 from blockloom.operators.cleaning import filter_blocks
+from blockloom.plans import workloads as W
+from blockloom.plans.chain import DEFAULTS
 from blockloom.sources import profiles as P
 
 
@@ -52,3 +56,28 @@ def test_ranked_sets_of_nothing(spark, monkeypatch):
     assert total == 0 == sets.count() == R.nearest_edges(sets, False, "ARCS").count()
     monkeypatch.setattr(R, "SENT_KEYS", 0)
     assert R.ranked_sets(P.one_collection(values(spark, {1: "a", 2: "a"}))) is None
+
+
+@pytest.mark.parametrize("two", [False, True])
+def test_token_chain_from_sets(spark, two, monkeypatch):
+    """Counts of shared blocks, and the measures of all stages, as of pairs; entities of more blocks than shared_counts takes, more groups than one."""
+    left, right = draw(9, 60, 40, 18, 30), draw(10, 50, 40, 18, 30)
+    p = P.two_collections(values(spark, left), values(spark, right)) if two else P.one_collection(values(spark, left))
+    gold = spark.createDataFrame([(i, j) for i in range(50) for j in range(50) if (i + j) % 3 == 0 and (two or i < j)], "left_id long, right_id long")
+    b = filter_blocks(B.token_blocks(p), 0.55)
+    graph = {r["shared"]: r["n"] for r in C.blocking_graph(b).groupBy("shared").agg(F.count(F.lit(1)).alias("n")).collect()}
+    sets = R.filtered(R.ranked_sets(p)[0], 0.55)
+    for codes in (4_000_000, 200):
+        monkeypatch.setattr(R, "TILE_CODES", codes)
+        assert R.shared_histogram(sets, two) == graph and len(graph) > 2
+    found = lambda chain: sorted(map(tuple, chain.measure(p, gold).collect()))
+    assert found(replace(DEFAULTS["token"], max_comparisons=1)) == found(replace(DEFAULTS["token"], sets=None))
+
+
+def test_sets_of_two_collections(spark):
+    """Texts give the token sets that their lines give, and no pair is made where pairs would be refused."""
+    p, gold = W.hetero(spark, "/root/testdata/sf0.001")
+    sets = lambda df: {(r["side"], r["eid"]): frozenset(r["keys"]) for r in df.collect() if r["keys"]}
+    assert sets(p.sets) == sets(B.key_sets(replace(p, sets=None)))
+    made = replace(DEFAULTS["token"], max_comparisons=1).measure(p, gold).where("stage = 'compare'").first()
+    assert made["detected"] and made["comparisons"]
