@@ -31,6 +31,7 @@ def test_nearest_edges(spark, two, monkeypatch):
     """The same edges and weights as of pairs, with many ties, equal entities and several tiles and chunks."""
     p = drawn(spark, two)
     monkeypatch.setattr(R, "SLOTS", 100)
+    monkeypatch.setattr(R, "TILE_MEMBERS", 10)
     sets, total = R.ranked_sets(p, 0.6)
     b = filter_blocks(B.token_blocks(p), 0.6)
     assert total == B.token_blocks(p).stats().agg(F.sum("cardinality")).first()[0]
