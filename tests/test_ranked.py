@@ -11,10 +11,13 @@ from blockloom.operators import blocks as B
 from blockloom.operators import comparisons as C
 from blockloom.operators import ranked as R
 from blockloom.operators.cleaning import filter_blocks
+from blockloom.plans import measures as M
 from blockloom.plans import workloads as W
 from blockloom.plans.chain import DEFAULTS
 from blockloom.sources import profiles as P
 
+SMALL = "/root/testdata/sf0.001"
+
 
 def drawn(spark, two):
     if two:
@@ -82,3 +85,17 @@ def test_sets_of_two_collections(spark):
     assert sets(p.sets) == sets(B.key_sets(replace(p, sets=None)))
     made = replace(DEFAULTS["token"], max_comparisons=1).measure(p, gold).where("stage = 'compare'").first()
     assert made["detected"] and made["comparisons"]
+
+
+def test_distinct_comparisons_make_no_pairs(spark, monkeypatch):
+    """Unrepeated pairs of filtered documents are counted, also of blocks, as pairs give them."""
+    b = Q.filtered_docs(spark, SMALL)
+    pairs = C.expand_pairs(b).select("left_id", "right_id")
+    plain = M.effect(pairs, Q._doc_gold(spark, SMALL), Q.docs(spark, SMALL), True).first()
+    for module, name in ((C, "expand_pairs"), (Q, "filter_blocks")):
+        monkeypatch.setattr(module, name, None)
+    monkeypatch.setattr(M, "expand_pairs", None, raising=False)
+    got = Q.QUERIES["msr_effect_distinct"](spark, SMALL).first()
+    of_blocks = M.effect(b, Q._doc_gold(spark, SMALL), Q.docs(spark, SMALL), True).first()
+    assert got == of_blocks and got["distinct_comparisons"] == plain["distinct_comparisons"] > 0 and got["detected"] == plain["detected"] > 0
+    assert got["comparisons"] == plain["comparisons"] >= got["distinct_comparisons"]
